@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import exact_dedup, mixing, packing
+from . import exact_dedup, mixing, packing, quality_rules, secrets
 from .common import read
 
 
@@ -19,6 +19,14 @@ def op2_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_pieces(read(spark, sf_dir, "documents").select("doc_id", "text"), tokenizer_file())
 
 
+def op4_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality_rules.quality_rules(read(spark, sf_dir, "documents").select("doc_id", "text", "lang", "source")).drop("lang", "source")
+
+
+def op5_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secrets.digest(secrets.scan_secrets(read(spark, sf_dir, "documents").select("doc_id", "text", "lang", "source")))
+
+
 def op7_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup.exact_duplicates(read(spark, sf_dir, "documents").select("doc_id", "text"))
 
@@ -27,5 +35,5 @@ def op8_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix_sources(read(spark, sf_dir, "documents").select("doc_id", "text", "source")).drop("source")
 
 
-QUERIES = {f.__name__: f for f in (op2_best_fit_packing, op7_exact_dedup, op8_mixing)}
+QUERIES = {f.__name__: f for f in (op2_best_fit_packing, op4_quality_rules, op5_secret_scan, op7_exact_dedup, op8_mixing)}
 ORACLES: dict[str, str] = {}
