@@ -23,7 +23,7 @@ SHARE = 1.5
 MOST = 2.0
 BLOCK_WORDS = 32
 SHARDS = 16
-BUCKET_ROWS = 20_000
+BUCKET_ROWS = 1_000
 
 
 def source_targets(sizes: DataFrame, weights=WEIGHTS, share: float = SHARE, most: float = MOST) -> DataFrame:
