@@ -3,8 +3,9 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from . import exact_dedup, mixing, packing, quality_rules, secrets
+from . import exact_dedup, mixing, packing, quality_classifier, quality_rules, secrets, toxicity
 from .common import read
 
 
@@ -19,6 +20,11 @@ def op2_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_pieces(read(spark, sf_dir, "documents").select("doc_id", "text"), tokenizer_file())
 
 
+def op3_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    held = F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 == 0
+    return quality_classifier.classify(read(spark, sf_dir, "documents").select("doc_id", "text"), read(spark, sf_dir, "labels"), held)
+
+
 def op4_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.quality_rules(read(spark, sf_dir, "documents").select("doc_id", "text", "lang", "source")).drop("lang", "source")
 
@@ -27,6 +33,11 @@ def op5_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.digest(secrets.scan_secrets(read(spark, sf_dir, "documents").select("doc_id", "text", "lang", "source")))
 
 
+def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    held = F.crc32(F.col("doc_id").cast("string").cast("binary")) % 4 == 2
+    return toxicity.classify(read(spark, sf_dir, "documents").select("doc_id", "text"), read(spark, sf_dir, "labels"), held)
+
+
 def op7_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup.exact_duplicates(read(spark, sf_dir, "documents").select("doc_id", "text"))
 
@@ -35,5 +46,5 @@ def op8_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix_sources(read(spark, sf_dir, "documents").select("doc_id", "text", "source")).drop("source")
 
 
-QUERIES = {f.__name__: f for f in (op2_best_fit_packing, op4_quality_rules, op5_secret_scan, op7_exact_dedup, op8_mixing)}
+QUERIES = {f.__name__: f for f in (op2_best_fit_packing, op3_quality_classifier, op4_quality_rules, op5_secret_scan, op6_toxicity, op7_exact_dedup, op8_mixing)}
 ORACLES: dict[str, str] = {}
