@@ -26,7 +26,8 @@ from .textcore import LOWER, blocks, span_hash, text_buffers, word_spans
 #: Labelled training rows at most, lowest hash of doc_id first (broadcast: 12 bytes each).
 LABELLED = 2_000_000
 #: A lexicon entry needs this posterior (PRIOR rows of the base rate are mixed in), so many toxic rows and this
-#: share of them (else a copied text's own words would pass), and at most this share of clean rows among its own.
+#: share of them, at most this share of clean rows among its own, and in so many words' company a toxic row.
+CONTEXTS = 0.3
 SURE, PRIOR, LEAST_TOXIC, LEAST_SHARE, IMPURE = 0.6, 2.0, 3, 0.01, 0.03
 PREFIXES = (4, 5)
 #: Log-odds that the words of a text must outweigh together.
@@ -142,8 +143,8 @@ def _strip(low: np.ndarray, s: np.ndarray, e: np.ndarray) -> tuple[np.ndarray, n
 
 
 def restored_words(raw: np.ndarray, offsets: np.ndarray, model: CharModel, known: dict[str, str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Features of all words after restoring: word hashes and those of their beginnings (words x 3), and the
-    row of each.  `known` keeps readings from block to block."""
+    """Features of all words after restoring: word hashes and those of their beginnings (words x 3), the row of
+    each, and the hash of the word before it.  `known` keeps readings from block to block."""
     low = LOWER[raw]
     starts, ends, first = word_spans(low, offsets)
     row = np.repeat(np.arange(len(offsets) - 1), np.diff(first))
@@ -182,6 +183,7 @@ def restored_words(raw: np.ndarray, offsets: np.ndarray, model: CharModel, known
     for t in fresh:
         known[t] = model.restore(t)
     feats = [span_hash(low, s, e), *(np.where(e - s >= p, span_hash(low, s, np.minimum(s + p, e)) ^ np.uint64(p), np.uint64(0)) for p in PREFIXES)]
+    before = np.concatenate([np.zeros(min(1, len(s)), np.uint64), feats[0][:-1]])
     if texts:
         new = [known[t].encode() for t in texts]
         data = np.frombuffer(b"".join(new), np.uint8)
@@ -189,8 +191,8 @@ def restored_words(raw: np.ndarray, offsets: np.ndarray, model: CharModel, known
         a = b - np.array([len(x) for x in new])
         more = [span_hash(data, a, b), *(np.where(b - a >= p, span_hash(data, a, np.minimum(a + p, b)) ^ np.uint64(p), np.uint64(0)) for p in PREFIXES)]
         feats = [np.concatenate(x) for x in zip(feats, more)]
-        row = np.concatenate([row, row[np.array(where, int)]])
-    return np.column_stack(feats), row, offsets
+        row, before = (np.concatenate([x, x[np.array(where, int)]]) for x in (row, before))
+    return np.column_stack(feats), row, before
 
 
 def _features(batches: Iterator[pa.RecordBatch], model: CharModel, column: int):
@@ -198,8 +200,8 @@ def _features(batches: Iterator[pa.RecordBatch], model: CharModel, column: int):
     for b in batches:
         raw, offsets = text_buffers(b.column(column))
         for lo, hi in blocks(offsets, 400_000):
-            feats, row, _ = restored_words(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], model, known)
-            yield b, lo, hi, feats, row
+            feats, row, before = restored_words(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], model, known)
+            yield b, lo, hi, feats, row, before
 
 
 def learn_lexicon(docs: DataFrame, labels: DataFrame, label: str, model: CharModel, most: int = LABELLED) -> tuple[np.ndarray, np.ndarray]:
@@ -211,33 +213,41 @@ def learn_lexicon(docs: DataFrame, labels: DataFrame, label: str, model: CharMod
     def count(wanted: np.ndarray | None):
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             found: list[np.ndarray] = []
+            seen: list[tuple[np.ndarray, np.ndarray]] = []
             rows = 0
 
             def summed() -> pa.RecordBatch:
                 k, n = np.unique(np.concatenate(found), return_counts=True)
-                return pa.RecordBatch.from_arrays([pa.array(k.view(np.int64)), pa.array(n)], names=["h", "n"])
+                h, bits = (np.concatenate(x) for x in zip(*seen))
+                order = np.argsort(h, kind="stable")
+                bits = np.bitwise_or.reduceat(bits[order], np.searchsorted(h[order], k)) if len(k) else bits
+                return pa.RecordBatch.from_arrays([pa.array(k.view(np.int64)), pa.array(n), pa.array(bits.view(np.int64))], names=["h", "n", "bits"])
 
-            for _, lo, hi, feats, row in _features(batches, model, 0):
+            for _, lo, hi, feats, row, before in _features(batches, model, 0):
                 rows += hi - lo
                 for f in feats.T:
                     keep = f != 0
                     if wanted is not None:
                         keep &= _among(f, wanted)[0]
-                    mixed = np.unique((row[keep].astype(np.uint64) << np.uint64(44)) | (f[keep] >> np.uint64(20)))
-                    found.append(mixed & np.uint64((1 << 44) - 1))
-                if sum(map(len, found)) > 4_000_000:
+                    h = f[keep] >> np.uint64(20)
+                    found.append(np.unique((row[keep].astype(np.uint64) << np.uint64(44)) | h) & np.uint64((1 << 44) - 1))
+                    seen.append((h, np.uint64(1) << (before[keep] & np.uint64(63))))
+                if sum(map(len, found)) > 2_000_000:
                     yield summed()
-                    found = []
+                    found, seen = [], []
             if found:
                 yield summed()
-            yield pa.RecordBatch.from_arrays([pa.array([-1]), pa.array([rows])], names=["h", "n"])
+            yield pa.RecordBatch.from_arrays([pa.array([-1]), pa.array([rows]), pa.array([0])], names=["h", "n", "bits"])
 
         return run
 
     def tally(y: int, wanted: np.ndarray | None) -> DataFrame:
-        return marked(y).mapInArrow(count(wanted), "h long, n long").groupBy("h").agg(F.sum("n").alias("n"))
+        return marked(y).mapInArrow(count(wanted), "h long, n long, bits long").groupBy("h").agg(F.sum("n").alias("n"), F.bit_count(F.bit_or("bits")).alias("bits"))
 
-    toxic = {r.h: r.n for r in tally(1, None).where(F.col("n") >= LEAST_TOXIC).collect()}
+    # in copies of one text a word follows the same words; linear counting of the words before tells them apart
+    around = F.when(F.col("bits") >= 63, 256.0).otherwise(-64.0 * F.log1p(-F.col("bits") / 64.0))
+    varied = (F.col("h") == -1) | (F.col("n") >= LEAST_TOXIC) & (around >= CONTEXTS * F.least("n", F.lit(64)))
+    toxic = {r.h: r.n for r in tally(1, None).where(varied).collect()}
     n_toxic = toxic.pop(-1, 0)
     if not toxic:
         return np.zeros(0, np.uint64), np.zeros(0)
@@ -270,7 +280,7 @@ def score(docs: DataFrame, model: CharModel, keys: np.ndarray, posterior: np.nda
     """doc_id and score of each row of `docs` (doc_id, text)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b, lo, hi, feats, row in _features(batches, model, 1):
+        for b, lo, hi, feats, row, _ in _features(batches, model, 1):
             best = np.zeros(len(feats))
             for f in feats.T:
                 if len(keys):
