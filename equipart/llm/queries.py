@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import exact_dedup, mixing, packing, quality_classifier, quality_rules, secrets, toxicity
+from . import exact_dedup, mixing, near_dedup, packing, quality_classifier, quality_rules, secrets, toxicity
 from .common import read
 
 
@@ -16,6 +16,10 @@ def tokenizer_file() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
+def op1_minhash_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_dedup.near_duplicates(read(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
 def op2_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_pieces(read(spark, sf_dir, "documents").select("doc_id", "text"), tokenizer_file())
 
@@ -46,5 +50,5 @@ def op8_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix_sources(read(spark, sf_dir, "documents").select("doc_id", "text", "source")).drop("source")
 
 
-QUERIES = {f.__name__: f for f in (op2_best_fit_packing, op3_quality_classifier, op4_quality_rules, op5_secret_scan, op6_toxicity, op7_exact_dedup, op8_mixing)}
+QUERIES = {f.__name__: f for f in (op1_minhash_forest, op2_best_fit_packing, op3_quality_classifier, op4_quality_rules, op5_secret_scan, op6_toxicity, op7_exact_dedup, op8_mixing)}
 ORACLES: dict[str, str] = {}
