@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import exact_dedup, mixing, near_dedup, packing, quality_classifier, quality_rules, secrets, toxicity
+from . import exact_dedup, mixing, near_dedup, packing, passages, quality_classifier, quality_rules, secrets, surrogates, toxicity
 from .common import read
 
 
@@ -50,5 +50,15 @@ def op8_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix_sources(read(spark, sf_dir, "documents").select("doc_id", "text", "source")).drop("source")
 
 
-QUERIES = {f.__name__: f for f in (op1_minhash_forest, op2_best_fit_packing, op3_quality_classifier, op4_quality_rules, op5_secret_scan, op6_toxicity, op7_exact_dedup, op8_mixing)}
+def op9_compact_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows of documents with a passage that another document repeats."""
+    return passages.repeated_passages(read(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
+def op10_surrogates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All documents; the text differs where n_entities is above 0."""
+    return surrogates.replace_entities(read(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
+QUERIES = {f.__name__: f for f in (op1_minhash_forest, op2_best_fit_packing, op3_quality_classifier, op4_quality_rules, op5_secret_scan, op6_toxicity, op7_exact_dedup, op8_mixing, op9_compact_windows, op10_surrogates)}
 ORACLES: dict[str, str] = {}
