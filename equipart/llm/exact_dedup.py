@@ -111,7 +111,7 @@ def exact_duplicates(docs: DataFrame, owner_rows: int = OWNER_ROWS) -> DataFrame
     records = keep_table(
         hashed.select(
             "doc_id", "chars", F.xxhash64("norm").alias("fp"), F.sha2("norm", 256).alias("text_sha256"),
-            F.spark_partition_id().cast("long").alias("part"),
+            F.spark_partition_id().cast("long").alias("part"), F.monotonically_increasing_id().alias("rid"),
         ),
         "fingerprints",
     )
@@ -132,20 +132,33 @@ def exact_duplicates(docs: DataFrame, owner_rows: int = OWNER_ROWS) -> DataFrame
     )
     groups = keep_table(checked, "equal_groups")
     drop_table(doubt)
-    out = records.join(groups, "text_sha256", "left").select(
+    placed = records.join(groups, "text_sha256", "left")
+    best = F.col("doc_id").eqNullSafe(F.col("keep_id")) & (-F.col("chars") == F.col("best_c"))
+    # rows equal in id and length too: the first written stays
+    ties = placed.where(F.col("group_size").isNotNull() & best).groupBy("text_sha256").agg(F.min("rid").alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1")
+    ties = keep_table(ties.select(F.col("text_sha256").alias("tied"), "first"), "ties")
+    marked = placed.join(small(ties, BROADCAST_ROWS), F.col("text_sha256") == F.col("tied"), "left")
+    return marked.select(
         "doc_id",
         F.when(F.col("group_size").isNull(), F.col("doc_id")).otherwise(F.col("keep_id")).alias("keep_id"),
         F.coalesce("group_size", F.lit(1)).cast("long").alias("group_size"),
-        (F.col("group_size").isNull() | F.col("doc_id").eqNullSafe(F.col("keep_id")) & (-F.col("chars") == F.col("best_c"))).alias("kept"),
+        (F.col("group_size").isNull() | best & (F.col("first").isNull() | (F.col("first") == F.col("rid")))).alias("kept"),
         "text_sha256",
     )
-    return out
 
 
 def drop_exact_duplicates(docs: DataFrame) -> DataFrame:
-    """The rows of `docs` that stay, with all their columns; of rows equal in every way one stays."""
-    verdict = exact_duplicates(docs).where("not kept").select("doc_id", "text_sha256").distinct()
+    """The rows of `docs` that stay, one a group, with all their columns."""
+    verdict = keep_table(exact_duplicates(docs).where("group_size > 1"), "verdict")
     sha = F.sha2(F.regexp_replace(F.coalesce(F.col("text"), F.lit("")), BLANKS, ""), 256)
-    marked = docs.withColumn("__sha", sha)
-    gone = small(verdict.withColumnRenamed("doc_id", "__id").withColumnRenamed("text_sha256", "__gone"), BROADCAST_ROWS)
-    return marked.join(gone, (F.col("doc_id").eqNullSafe(F.col("__id"))) & (F.col("__sha") == F.col("__gone")), "left_anti").drop("__sha")
+    rows = docs.withColumn("__sha", sha).withColumn("__chars", F.length(F.coalesce(F.col("text"), F.lit(""))))
+    stay = verdict.where("kept").select(F.col("text_sha256").alias("__of"), F.col("doc_id").alias("__id")).distinct()
+    # a row goes if its group has another keeper, or if it is a shorter or a further row under the keeper's id
+    many = verdict.where("not kept").select("text_sha256").distinct().withColumnRenamed("text_sha256", "__many")
+    lone = rows.join(small(many, BROADCAST_ROWS), F.col("__sha") == F.col("__many"), "left_anti")
+    heads = rows.join(small(stay, BROADCAST_ROWS), (F.col("__sha") == F.col("__of")) & F.col("doc_id").eqNullSafe(F.col("__id"))).drop("__of", "__id")
+    heads = heads.join(small(many, BROADCAST_ROWS), F.col("__sha") == F.col("__many"), "left_semi")
+    if not verdict.where("not kept and doc_id <=> keep_id").isEmpty():
+        first = heads.orderBy("__sha", F.desc("__chars")).dropDuplicates(["__sha"])
+        return lone.unionByName(first).drop("__sha", "__chars")
+    return lone.unionByName(heads).drop("__sha", "__chars")

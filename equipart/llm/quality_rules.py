@@ -30,6 +30,8 @@ CHI_MEDIAN = 4.3515
 #: Variance under which a statistic is never taken to vary; several are zero in most texts.
 FLOOR = (0.004, 0.025, 0.012, 0.012, 0.002)
 GROUP_ROWS = 200_000
+#: Rejected rows up to which they are broadcast (8 bytes each).
+GONE_ROWS = 4_000_000
 
 
 def base_statistics(docs: DataFrame, keep: tuple[str, ...] = ()) -> DataFrame:
@@ -139,4 +141,5 @@ def kept_documents(docs: DataFrame, cutoff: float = CUTOFF) -> DataFrame:
     """
     key = F.xxhash64("doc_id", "text", "lang", "source")
     verdict = quality_rules(docs.select(key.alias("doc_id"), "text", "lang", "source"), cutoff)
-    return docs.withColumn("__key", key).join(verdict.where("kept").select(F.col("doc_id").alias("__key")).distinct(), "__key", "left_semi").drop("__key")
+    gone = keep_table(verdict.where("not kept").select(F.col("doc_id").alias("__gone")).distinct(), "rejected")
+    return docs.withColumn("__key", key).join(small(gone, GONE_ROWS), F.col("__key") == F.col("__gone"), "left_anti").drop("__key")

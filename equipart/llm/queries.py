@@ -60,5 +60,12 @@ def op10_surrogates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return surrogates.replace_entities(read(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
-QUERIES = {f.__name__: f for f in (op1_minhash_forest, op2_best_fit_packing, op3_quality_classifier, op4_quality_rules, op5_secret_scan, op6_toxicity, op7_exact_dedup, op8_mixing, op9_compact_windows, op10_surrogates)}
+def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The stages of corpus_pipeline.py, each written and read again."""
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
+QUERIES = {f.__name__: f for f in (op1_minhash_forest, op2_best_fit_packing, op3_quality_classifier, op4_quality_rules, op5_secret_scan, op6_toxicity, op7_exact_dedup, op8_mixing, op9_compact_windows, op10_surrogates, pipeline)}
 ORACLES: dict[str, str] = {}

@@ -65,8 +65,11 @@ def test_exact(which, request):
         want += [(r["doc_id"], best["doc_id"], len(g), hashlib.sha256(norm.encode()).hexdigest()) for r in g]
     got = exact_dedup.exact_duplicates(docs.repartition(3)).collect()
     assert sorted(map(str, want)) == sorted(str((r.doc_id, r.keep_id, r.group_size, r.text_sha256)) for r in got)
-    if which == "documents":
-        assert sum(r.kept for r in got) == len(groups) == exact_dedup.drop_exact_duplicates(docs).count()
+    assert sum(r.kept for r in got) == len(groups)
+    stay = exact_dedup.drop_exact_duplicates(docs)
+    assert stay.columns == docs.columns
+    best = [min(g, key=lambda r: (-len(r["text"] or ""), r["doc_id"] is None, r["doc_id"] or 0)) for g in groups.values()]
+    assert sorted(str((r["doc_id"], r["text"])) for r in stay.collect()) == sorted(str((r["doc_id"], r["text"])) for r in best)
 
 
 def brute_targets(sizes):
