@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import contextlib
 import tempfile
 import uuid
 
@@ -10,6 +11,8 @@ from pyspark.sql import functions as F
 
 #: Separators of words, as a regular expression class for Java.
 SPACE = r"[\x20\x09-\x0D]+"
+#: Bytes of a batch sent to a Python worker: texts are held some times over on its way.
+BATCH_BYTES = "8m"
 
 
 def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
@@ -27,11 +30,24 @@ def shared_dir(spark: SparkSession) -> str:
     return ours
 
 
+@contextlib.contextmanager
+def arrow_batches(spark: SparkSession, size: str = BATCH_BYTES):
+    """Within, batches sent to Python hold at most so many bytes (a longer row is a batch of its own)."""
+    name = "spark.sql.execution.arrow.maxBytesPerBatch"
+    before = spark.conf.get(name, None)
+    spark.conf.set(name, size)
+    try:
+        yield
+    finally:
+        spark.conf.unset(name) if before is None else spark.conf.set(name, before)
+
+
 def keep_table(df: DataFrame, name: str) -> DataFrame:
     """Write `df` to the shared folder and read it back: cuts lineage, survives lost executors, has true sizes."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    with arrow_batches(spark):
+        df.write.parquet(path)
     back = spark.read.schema(df.schema).parquet(path)
     back._kept_at = path
     return back
