@@ -6,6 +6,7 @@ import re
 
 import pandas as pd
 from pyspark.sql.functions import pandas_udf, udtf
+from pyspark.sql.types import DoubleType, IntegerType, StructField, StructType
 
 from ..model import SIDE, Centers
 
@@ -107,18 +108,18 @@ def to_svg(rings: list[Ring], size: int = 600) -> str:
     return f'<svg xmlns="http://www.w3.org/2000/svg" width="{size}" height="{size}">{paths}</svg>'
 
 
-@pandas_udf("double")
+@pandas_udf(DoubleType())
 def polygon_area_udf(wkt: pd.Series) -> pd.Series:
     return wkt.map(lambda t: abs(area(from_wkt(t)[0])))
 
 
-@pandas_udf("double")
+@pandas_udf(DoubleType())
 def clip_area_udf(wkt: pd.Series, p: pd.Series, q: pd.Series, r: pd.Series) -> pd.Series:
     """Area of the part of each polygon where p x + q y <= r."""
     return pd.Series([abs(area(clip(from_wkt(t)[0], a, b, c))) for t, a, b, c in zip(wkt, p, q, r)])
 
 
-@udtf(returnType="edge int, x1 double, y1 double, x2 double, y2 double")
+@udtf(returnType=StructType([StructField("edge", IntegerType()), *(StructField(n, DoubleType()) for n in ("x1", "y1", "x2", "y2"))]))
 class polygon_edges_udtf:  # noqa: N801
     """Edges of a polygon text, one row each."""
 
