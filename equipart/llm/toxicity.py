@@ -14,7 +14,7 @@ held out; repeated rows are rows; words and texts of any length are read whole;
 from __future__ import annotations
 
 from collections.abc import Iterator
-from dataclasses import dataclass, field
+from dataclasses import InitVar, dataclass, field
 
 import numpy as np
 import pyarrow as pa
@@ -72,16 +72,17 @@ def count_trigrams(docs: DataFrame) -> DataFrame:
 class CharModel:
     """Log-probabilities of a byte class after two others, interpolated with shorter contexts."""
 
-    counts: np.ndarray
+    counts: InitVar[np.ndarray]
+    #: Costs in twelfths of a nat, one byte each: the model travels with every task.
     table: np.ndarray = field(init=False)
 
-    def __post_init__(self) -> None:
-        c = self.counts.reshape(CLASSES, CLASSES, CLASSES).astype(np.float32)
+    def __post_init__(self, counts: np.ndarray) -> None:
+        c = counts.reshape(CLASSES, CLASSES, CLASSES).astype(np.float32)
         c[:, 0, 0] = 0  # nothing follows the end of a word but a beginning
         two, one = c.sum(0), c.sum((0, 1))
         p1 = (one + 0.5) / (one.sum() + 0.5 * CLASSES)
         p2 = (two + 5 * p1) / (two.sum(1, keepdims=True) + 5)
-        self.table = np.log((c + 5 * p2) / (c.sum(2, keepdims=True) + 5)).astype(np.float32)
+        self.table = np.minimum(-12.0 * np.log((c + 5 * p2) / (c.sum(2, keepdims=True) + 5)), 255).astype(np.uint8)
 
     def restore(self, token: str) -> str:
         """The best reading of a disguised word (lower case)."""
@@ -94,12 +95,12 @@ class CharModel:
                     x, y, q = a, b, p - cost
                     for byte in text.encode():
                         k = int(_CLASS[byte])
-                        q += float(self.table[x, y, k])
+                        q -= float(self.table[x, y, k]) / 12
                         x, y = y, k
                     if (x, y) not in new or new[x, y][0] < q:
                         new[x, y] = (q, out + text)
             beam = new
-        return max((p + float(self.table[a, b, 0]), out) for (a, b), (p, out) in beam.items())[1]
+        return max((p - float(self.table[a, b, 0]) / 12, out) for (a, b), (p, out) in beam.items())[1]
 
 
 def lattice(token: str) -> list[list[tuple[str, float]]]:

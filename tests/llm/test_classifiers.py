@@ -67,7 +67,7 @@ def test_spaced_letters_are_joined(model):
 
 def test_disguise_is_scored_like_the_word(spark):
     plain = spark.read.parquet(f"{SMALL}/documents.parquet")
-    rows = [(i, f"the {w} of and {v} thing") for i, (w, v) in enumerate([("idiot", "moron"), ("nice", "good")] * 30)]
+    rows = [(i, f"the w{i}x {w} of y{i}z {v} thing") for i, (w, v) in enumerate([("idiot", "moron"), ("nice", "good")] * 30)]
     docs = spark.createDataFrame([*rows, (1000, "some 1d1ot and a m0ron"), (1001, "some nice and a good"), (1002, None)], "doc_id long, text string")
     labels = spark.createDataFrame([(i, int(i % 2 == 0)) for i in range(60)], "doc_id long, toxic int")
     got = {r.doc_id: r.predicted for r in toxicity.classify(docs, labels, F.lit(False)).collect()}
