@@ -6,6 +6,9 @@ Every step is a grouped minimum (summed before the shuffle) and a join on a node
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -16,11 +19,41 @@ def _print(e: DataFrame) -> tuple:
     return tuple(e.agg(F.count(F.lit(1)), F.bit_xor(F.xxhash64("u", "v"))).first())
 
 
-def components(links: DataFrame, max_rounds: int = 50) -> DataFrame:
-    """(node, root) for every node of `links` (u, v), of any ordered type; root is the smallest node reachable."""
+#: Links up to which one task joins them (some 100 bytes each); more take the distributed rounds.
+ONE_TASK = 1_000_000
+
+
+def _union(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    up: dict = {}
+
+    def find(x):
+        while up[x] != x:
+            up[x] = up[up[x]]
+            x = up[x]
+        return x
+
+    kind = None
+    for b in batches:
+        kind = b.column(0).type
+        for u, v in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
+            a, z = find(up.setdefault(u, u)), find(up.setdefault(v, v))
+            if a != z:
+                up[max(a, z)] = min(a, z)
+    if up:
+        nodes = list(up)
+        yield pa.RecordBatch.from_arrays([pa.array(nodes, kind), pa.array([find(x) for x in nodes], kind)], names=["node", "root"])
+
+
+def components(links: DataFrame, max_rounds: int = 50, one_task: int = ONE_TASK) -> DataFrame:
+    """(node, root) for every node of `links` (u, v), of any ordered type; root is the smallest node reachable.
+
+    Few links (a checked count) are joined by one task; any number by the rounds, with the same result."""
     pair = F.struct(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v"))
     e = keep_table(links.where("u <> v").select(pair.alias("p")).select("p.u", "p.v").distinct(), "links")
     seen = _print(e)
+    if 0 < seen[0] <= one_task:
+        kind = e.schema["u"].dataType.simpleString()
+        return e.coalesce(1).mapInArrow(_union, f"node {kind}, root {kind}")
     for _ in range(max_rounds):
         if not seen[0]:
             break

@@ -39,6 +39,9 @@ BLOCK = 4096
 #: Classes with one prefix from which its rows are dealt to many tasks.
 HOT = 50_000
 NODES = 2_000_000
+#: Members of dense blocks get a longer sketch, a byte of each of 1,024 min-hashes; likeness 4.5 deviations under 0.75.
+LONG, LONG_LIKE = 1024, 707
+_LONG_MULT = (np.random.default_rng(71).integers(0, 1 << 31, LONG) * 2 + 1).astype(np.uint32)
 _MULT = (np.random.default_rng(20240607).integers(0, 1 << 31, HASHES) * 2 + 1).astype(np.uint32)
 _ODD = np.uint64(0x5555555555555555)
 
@@ -71,6 +74,23 @@ def signature(s: np.ndarray) -> np.ndarray:
     return out
 
 
+def long_sketch(s: np.ndarray) -> np.ndarray:
+    """A byte of each of many min-hashes, from the other half of the hashes than `signature`."""
+    h = (s & np.uint64(0xFFFFFFFF)).astype(np.uint32)
+    out = np.full(LONG, 0xFFFFFFFF, np.uint32)
+    for a in range(0, len(h), 256):
+        np.minimum(out, (_LONG_MULT[:, None] * h[None, a : a + 256]).min(1), out=out)
+    return ((out * np.uint32(0x9E3779B1)) >> np.uint32(24)).astype(np.uint8)
+
+
+def _long(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for b in batches:
+        raw, offsets = text_buffers(b.column("text"))
+        for lo, hi in blocks(offsets, 400_000):
+            sets = shingle_sets(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo])
+            yield pa.RecordBatch.from_arrays([b.column("k").slice(lo, hi - lo), pa.array([long_sketch(s).tobytes() for s in sets], pa.binary())], names=["k", "long"])
+
+
 def _describe(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for b in batches:
         raw, offsets = text_buffers(b.column(1))
@@ -182,6 +202,8 @@ def _again(limit: int):
 
     def pairs(pdf: pd.DataFrame) -> pd.DataFrame:
         marks = np.frombuffer(b"".join(pdf["sketch"]), np.uint64).reshape(-1, 5)
+        long = np.frombuffer(b"".join(pdf["long"]), np.uint8).reshape(-1, LONG)
+        here, others = int(pdf["region"].iloc[0]), pdf["regions"].map(set).tolist()
         root = pd.factorize(pdf["root"].map(bytes))[0]
         k = pdf["k"].map(bytes).tolist()
         got = []
@@ -189,7 +211,11 @@ def _again(limit: int):
             for i in range(1, len(k)):
                 like = agreement(marks[i], marks[:i])
                 at = np.flatnonzero((like >= LIKE) & (root[:i] != root[i]))
-                at = at[np.argsort(-like[at], kind="stable")]
+                like = (long[at] == long[i]).sum(1)
+                at, like = at[like >= LONG_LIKE], like[like >= LONG_LIKE]
+                # a pair belongs to the least region that both are in
+                own = np.array([min(others[i] & others[j]) == here for j in at.tolist()], bool)
+                at = at[own][np.argsort(-like[own], kind="stable")]
                 if limit and len(at):
                     other = root[at]
                     place = pd.Series(other).groupby(other).cumcount().to_numpy()
@@ -248,7 +274,7 @@ def candidate_regions(classes: DataFrame, hot: int = HOT) -> DataFrame:
     return rows.select("route", "k", "sketch").mapInArrow(_regions, "a binary, b binary, members binary, sketches binary")
 
 
-def near_duplicates(docs: DataFrame, hot: int = HOT, rounds: int = 4) -> DataFrame:
+def near_duplicates(docs: DataFrame, hot: int = HOT, rounds: int = 3) -> DataFrame:
     """Per row of `docs` (doc_id, text): doc_id, n_shingles, component_id, kept."""
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     rows = keep_table(docs.mapInArrow(_describe, "doc_id long, n_shingles long, k binary, sig binary"), "signatures")
@@ -260,6 +286,11 @@ def near_duplicates(docs: DataFrame, hot: int = HOT, rounds: int = 4) -> DataFra
     members = keep_table(dense.select(F.xxhash64("members").alias("region"), F.explode(F.sequence(F.lit(0), (F.length("members") / 16 - 1).cast("int"))).alias("i"), "members", "sketches").select(
         "region", F.expr("substring(members, 16 * i + 1, 16)").alias("k"), F.expr("substring(sketches, 40 * i + 1, 40)").alias("sketch")), "dense")
     any_dense = not members.isEmpty()
+    if any_dense:
+        crowd = keep_table(members.select("k").distinct().join(names, "k"), "crowd")
+        longer = keep_table(_texts_of(docs, crowd).mapInArrow(_long, "k binary, long binary"), "long_sketches")
+        lists = members.groupBy("k").agg(F.collect_set("region").alias("regions"))
+        members = keep_table(members.join(longer, "k").join(lists, "k"), "dense")
     tested: DataFrame | None = None
     roots = None
     for turn in range(rounds):
@@ -271,11 +302,12 @@ def near_duplicates(docs: DataFrame, hot: int = HOT, rounds: int = 4) -> DataFra
         with_b = with_a.join(texts.select(F.col("k").alias("b"), F.col("text").alias("text_b")), "b")
         done = keep_table(with_b.select("a", "b", "text_a", "text_b").mapInArrow(_confirm, "a binary, b binary, ok boolean"), "tested")
         tested = done if tested is None else tested.unionByName(done)
-        roots = keep_table(components(tested.where("ok").select(F.col("a").alias("u"), F.col("b").alias("v"))), "roots")
+        if roots is None or not done.where("ok").isEmpty():
+            roots = keep_table(components(tested.where("ok").select(F.col("a").alias("u"), F.col("b").alias("v"))), "roots")
         if not any_dense or turn == rounds - 1:
             break
         placed = members.join(roots.withColumnRenamed("node", "k"), "k", "left").withColumn("root", F.coalesce("root", "k"))
-        limit = (8, 64, 0)[min(turn, 2)]
+        limit = 8 if turn == 0 else 0
         more = placed.groupBy("region").applyInPandas(_again(limit), "a binary, b binary").distinct()
         fresh = keep_table(more.join(tested, ["a", "b"], "left_anti"), "pairs")
     if roots is None:

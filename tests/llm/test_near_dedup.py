@@ -72,7 +72,8 @@ def test_near_duplicates(which, hot, request):
     assert all(r.kept == (r.doc_id == r.component_id) for r in got)
 
 
-def test_components_of_a_path_and_a_star(spark):
+@pytest.mark.parametrize("one_task", [0, 1000])
+def test_components_of_a_path_and_a_star(spark, one_task):
     links = [(i, i + 1) for i in range(40)] + [(100, i) for i in range(101, 150)] + [(7, 7)]
-    got = {r.node: r.root for r in components.components(spark.createDataFrame(links, "u long, v long")).collect()}
+    got = {r.node: r.root for r in components.components(spark.createDataFrame(links, "u long, v long"), one_task=one_task).collect()}
     assert got == {**{i: 0 for i in range(41)}, **{i: 100 for i in range(100, 150)}}
