@@ -182,6 +182,7 @@ def decide(s: Structure, m, lam: int, cap: int = LABELS) -> dict[int, int] | Non
         children[v].append(u)
     done: dict[int, dict] = {}
     held: dict[int, set[int]] = {}
+    closed: dict[int, set[int]] = {}  # cells judged at a vertex or below
 
     def fits(choice: dict[int, int], b: int) -> bool:
         for f, x, d in rules[b]:
@@ -229,10 +230,12 @@ def decide(s: Structure, m, lam: int, cap: int = LABELS) -> dict[int, int] | Non
                 below_mass[x] += m.pop[b]
             now = grow(now, [((((x, m.pop[b]),), ((b, x),)), ("block", b, x)) for x in m.options[b]])
         cut = set(s.cut.get(u, ()))
+        complete = {x for x in range(m.k) if x not in cut and below_mass[x] and below_mass[x] == mass[x]}
+        before = set().union(*(closed[w] for w in children[u])) if children[u] else set()
+        final, closed[u] = complete - before, complete | before
         kept: dict[tuple, tuple] = {}
         for (delta, opened), back in now.items():
             d = dict(delta)
-            final = [x for x in range(m.k) if x not in cut and below_mass[x] and below_mass[x] == mass[x]]
             if any(abs(base[x] + d.get(x, 0)) > lam for x in final):
                 continue
             if any(x not in cut and x not in final for x in d):

@@ -95,7 +95,8 @@ def watch(counts: DataFrame, tolerance: float, resolve: Callable[[DataFrame], No
         if s.lo and s.hi / s.lo - 1 > tolerance:
             resolve(batch)
 
-    return counts.writeStream.outputMode("update").option("checkpointLocation", checkpoint).foreachBatch(each).trigger(availableNow=True).start()
+    # complete: all k districts each time, not only those that changed
+    return counts.writeStream.outputMode("complete").option("checkpointLocation", checkpoint).foreachBatch(each).trigger(availableNow=True).start()
 
 
 def run_to_table(stream: DataFrame, name: str, checkpoint: str, mode: str = "append") -> DataFrame:
