@@ -122,3 +122,34 @@ def synthetic_residents(spark: SparkSession, n: int, seed: int = 1) -> DataFrame
     """n residents made from a hash of their number, never stored: for growth tests."""
     at = lambda salt: F.pmod(F.xxhash64(F.lit(seed), F.lit(salt), "id"), F.lit(SIDE + 1))
     return spark.range(n).select(F.col("id").alias("resident_id"), at(1).alias("x"), at(2).alias("y"))
+
+
+def ragged_conversations(spark: SparkSession, sf_dir: str, width: int = 32) -> DataFrame:
+    """A state that is not convex: the squares (conv_id mod width, turn, folded) that exist, with the length of their texts as people."""
+    c = read(spark, sf_dir, "conversations")
+    rows = c.groupBy((F.col("conv_id") % width).alias("i"), ((F.col("conv_id").cast("long") / width).cast("long") % 4 * 8 + F.col("turn") % 8).alias("j")).agg(F.sum(F.coalesce(F.length("text"), F.lit(0))).cast("long").alias("pop"))
+    step = SIDE // width
+    return rows.select((F.col("j") * width + F.col("i")).alias("block_id"), "i", "j", (F.col("i") * step + step // 2).alias("x"), (F.col("j") * step + step // 2).alias("y"), "pop")
+
+
+def orders_blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Locations with true, unequal people: an order at (date, price), as many as its lines."""
+    lines = read(spark, sf_dir, "lineitem").groupBy("l_orderkey").agg(F.count(F.lit(1)).alias("pop"))
+    w = WORKLOADS["s36_orders"]
+    raw = read(spark, sf_dir, "orders").selectExpr("o_orderkey", f"{w.x} as px", f"{w.y} as py")
+    placed = fit_lattice(raw)
+    return placed.join(lines, placed.o_orderkey == lines.l_orderkey, "left").select(F.col("o_orderkey").alias("loc_id"), "x", "y", F.coalesce("pop", F.lit(0)).cast("long").alias("pop"))
+
+
+def graph_blocks(blocks: DataFrame, edges: DataFrame) -> DataFrame:
+    """The block graph as a metric: (u, v, len), the length the rounded distance of the blocks' points."""
+    a = blocks.select(F.col("block_id").alias("src"), F.col("x").alias("x1"), F.col("y").alias("y1"))
+    b = blocks.select(F.col("block_id").alias("dst"), F.col("x").alias("x2"), F.col("y").alias("y2"))
+    e = edges.join(a, "src").join(b, "dst")
+    return e.select(F.col("src").alias("u"), F.col("dst").alias("v"), F.greatest(F.lit(1), F.round(F.hypot(F.col("x1") - F.col("x2"), F.col("y1") - F.col("y2")) / 1000)).cast("long").alias("len"))
+
+
+def labelled_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The heavy-tailed state of good documents: positions by characters and words' length, people 1 each."""
+    docs, labels = read(spark, sf_dir, "documents"), read(spark, sf_dir, "labels").where("quality = 1").select("doc_id")
+    return fit_lattice(docs.join(labels, "doc_id", "left_semi").selectExpr("n_chars as px", "cast(coalesce(length(text), 0) as bigint) as py"))
