@@ -7,6 +7,8 @@ program (module planar).
 
 from __future__ import annotations
 
+import heapq
+import random
 import time
 from collections import defaultdict
 from dataclasses import dataclass, field
@@ -243,12 +245,13 @@ def _subset(items: list[tuple[int, tuple]], goal: int, most: int = 400) -> list[
     return out
 
 
-def solve_tree(m: Model, sweeps: int = 300, seconds: float = 60.0) -> tuple[int, dict[int, int]]:
+def solve_tree(m: Model, sweeps: int = 5000, seconds: float = 60.0) -> tuple[int, dict[int, int]]:
     """Leaf to root of a spanning tree of the cells' adjacency, cancel each leaf's change through its parent's border by
     a subset of independent moves; other trees and single moves follow until nothing is left to cancel."""
     g = start_plan(m)
     followers = _followers(m)
-    best, least = dict(g), max(map(abs, m.change(g)), default=0)
+    worth = lambda g: (max(map(abs, m.change(g)), default=0), sum(map(abs, m.change(g))))
+    best, least = dict(g), worth(g)
     shared = defaultdict(int)
     for xs in m.options.values():
         for x in xs:
@@ -265,47 +268,54 @@ def solve_tree(m: Model, sweeps: int = 300, seconds: float = 60.0) -> tuple[int,
             border[x].append(b)
     began = time.time()
     for sweep in range(sweeps):
-        if least == 0 or time.time() - began > seconds:
+        if least[0] == 0 or time.time() - began > seconds:
             break
-        if sweep % 6 == 5:
+        if sweep % 3 == 2:
             g = dict(best)
         d = m.change(g)
         roots = sorted(near, key=lambda x: (-len(near[x]), x))
         if not roots:
             break
+        # spanning forest grown over the longest borders first, a little differently each sweep
+        rng = random.Random(sweep)
         order, parent = [], {}
-        pending = [roots[(sweep * 7) % len(roots)], *roots]
-        for r in pending:
+        for r in [roots[(sweep * 7) % len(roots)], *roots]:
             if r in parent:
                 continue
             parent[r] = None
-            queue = [r]
-            for x in queue:
-                order.append(x)
-                for y in sorted(near[x], key=lambda y: (-shared[min(x, y), max(x, y)], (y * (sweep + 1)) % 101)):
-                    if y not in parent:
-                        parent[y] = x
-                        queue.append(y)
+            order.append(r)
+            heap = [(-shared[min(r, y), max(r, y)] * rng.uniform(0.6, 1.0), y, r) for y in near[r]]
+            heapq.heapify(heap)
+            while heap:
+                _, y, x = heapq.heappop(heap)
+                if y not in parent:
+                    parent[y] = x
+                    order.append(y)
+                    for z in near[y]:
+                        if z not in parent:
+                            heapq.heappush(heap, (-shared[min(z, y), max(z, y)] * rng.uniform(0.6, 1.0), z, y))
+        judged: set[int] = set()
         for x in reversed(order):
-            p = parent[x]
-            if p is None or d[x] == 0:
+            judged.add(x)
+            if parent[x] is None or d[x] == 0:
                 continue
             for turn in range(4):
                 items, used = [], set()
                 for b in sorted(border[x], key=lambda b: (b * 2654435761 + (sweep * 4 + turn) * 40503) % 65537):
-                    if p not in m.options[b] or g[b] not in (x, p) or not m.pop[b]:
-                        continue
-                    to = p if g[b] == x else x
-                    group = _group(m, g, followers, b, to)
-                    if group is None:
-                        continue
-                    related = {r for c in group for r in (c, m.dep.get((c, x), c), m.dep.get((c, p), c), *followers.get((c, x), ()), *followers.get((c, p), ()))}
-                    if related & used:
-                        continue
-                    used |= group
-                    people = sum(m.pop[c] for c in group)
-                    if people:
-                        items.append((-people if to == p else people, (tuple(sorted(group)), to)))
+                    # to or from a cell whose turn is still to come; the parent is one
+                    ways = [y for y in m.options[b] if y not in judged] if g[b] == x else [x] if g[b] not in judged else []
+                    for to in sorted(ways, key=lambda y: (y + sweep) % m.k):
+                        group = _group(m, g, followers, b, to)
+                        if group is None:
+                            continue
+                        y = to if g[b] == x else g[b]
+                        related = {r for c in group for r in (c, m.dep.get((c, x), c), m.dep.get((c, y), c), *followers.get((c, x), ()), *followers.get((c, y), ()))}
+                        people = sum(m.pop[c] for c in group)
+                        if related & used or not people:
+                            continue
+                        used |= group
+                        items.append((people if to == x else -people, (tuple(sorted(group)), to)))
+                        break
                 items.sort(key=lambda i: (-abs(i[0]), i[1]))
                 chosen = _subset(items, -d[x])
                 for group, to in chosen:
@@ -315,15 +325,13 @@ def solve_tree(m: Model, sweeps: int = 300, seconds: float = 60.0) -> tuple[int,
                         g[b] = to
                 if d[x] == 0 or not chosen:
                     break
-        now = max(map(abs, d))
-        if now < least:
-            best, least = dict(g), now
-        if least:
-            g = improve(m, g, followers)
-            now = max(map(abs, m.change(g)))
+        for g in (g, improve(m, g, followers)):
+            now = worth(g)
             if now < least:
                 best, least = dict(g), now
-    return least, best
+            if now[0] == 0:
+                break
+    return least[0], best
 
 
 def improve(m: Model, g: dict[int, int], followers: dict | None = None, rounds: int = 2000) -> dict[int, int]:
@@ -353,7 +361,7 @@ def improve(m: Model, g: dict[int, int], followers: dict | None = None, rounds:
 def solve_bnb(m: Model, seconds: float = 20.0, unit_cost: int = 0) -> tuple[int, dict[int, int], bool]:
     """Exact: depth first over blocks with what is left to place as bound.  The objective is the greatest change,
     then (with a unit cost) the splits of larger units.  The flag says whether the search was exhausted."""
-    bound, best = solve_tree(m, seconds=seconds / 2)
+    bound, best = solve_tree(m, sweeps=100, seconds=seconds / 2)
     worth = lambda lam, g: (lam, unit_cost * split_pieces(g, m.unit_of))
     top = worth(bound, best)
     blocks = sorted(m.options, key=lambda b: (-m.pop[b], m.hops.get((b, m.options[b][0]), 0), b))

@@ -187,7 +187,7 @@ def test_exact_search_against_enumeration(seed):
     best = min(max(map(abs, m.change(g))) for g in plans if m.valid(g))
     lam, g, done = phase_two.solve_bnb(m)
     assert done and lam == best and m.valid(g)
-    tree, h = phase_two.solve_tree(m, seconds=2)
+    tree, h = phase_two.solve_tree(m, sweeps=200)
     assert tree >= best and m.valid(h) and tree == max(map(abs, m.change(h)))
     assert m.lp_text().startswith("Minimize") and len(m.triplets()) == m.size()["nonzeros"]
 
