@@ -47,7 +47,7 @@ def shared(spark):
     return spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
 
 
-@pytest.mark.parametrize("hot", [200_000, 640])
+@pytest.mark.parametrize("hot", [4_000, 640])
 def test_repeated_passages(shared, hot):
     got = {r.doc_id: r for r in passages.repeated_passages(shared.repartition(4), hot=hot).collect()}
     assert set(got) == {*range(30), 36, 37, 41, 42}
