@@ -45,7 +45,7 @@ class WordIds:
 
     MARKS = np.isin(np.arange(256), np.frombuffer(b".,;:!?", np.uint8))
 
-    def __init__(self, path: str, most_words: int = 2_000_000):
+    def __init__(self, path: str, most_words: int = 1_500_000):
         from tokenizers import Tokenizer
 
         self.tokenizer, self.most = Tokenizer.from_file(path), most_words
@@ -71,7 +71,9 @@ class WordIds:
         return out
 
     def add(self, keys: np.ndarray, words: list[str]) -> None:
-        ids = [e.ids for e in self.tokenizer.encode_batch_fast(words, add_special_tokens=False)]
+        ids = []
+        for a in range(0, len(words), 5_000):  # an encoding is far larger than its ids
+            ids += [e.ids for e in self.tokenizer.encode_batch_fast(words[a : a + 5_000], add_special_tokens=False)]
         counts = np.fromiter(map(len, ids), np.int64, len(ids))
         flat = np.fromiter((i for x in ids for i in x), np.uint32, int(counts.sum()))
         first = len(self.keys)
