@@ -266,7 +266,7 @@ def candidate_regions(classes: DataFrame, hot: int = HOT) -> DataFrame:
     # prefixes shared by very many classes, judged on the classes whose key falls in one 64th: only where rows go depends on it
     sample = labels(classes.where(F.pmod(F.xxhash64("k"), F.lit(64)) == 0)).groupBy("near").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("k", "sketch")).alias("pivot"))
     crowded = keep_table(sample.where(F.col("n") * 64 > hot).select("near", F.ceil(F.col("n") * 64 / hot).cast("int").alias("ways"), "pivot"), "crowded")
-    spread = labels(classes).join(F.broadcast(crowded), "near", "left")  # at most rows / hot rows
+    spread = labels(classes).join(small(crowded, NODES), "near", "left")
     route = F.when(F.col("ways").isNull(), F.col("near")).otherwise(F.xxhash64("near", "deep", F.pmod(F.xxhash64("k"), F.col("ways"))))
     dealt = spread.select(route.alias("route"), "deep", "k", "sketch")
     pivots = spread.where("ways is not null").select(route.alias("route"), F.lit(None).cast("long").alias("deep"), F.col("pivot.k").alias("k"), F.col("pivot.sketch").alias("sketch")).distinct()
