@@ -27,7 +27,7 @@ from pyspark.sql import functions as F
 
 from .common import keep_table, small
 from .components import components
-from .textcore import LOWER, blocks, mix, shingle_hash, span_hash, text_buffers, word_spans
+from .textcore import LOWER, blocks, mix, release, shingle_hash, span_hash, text_buffers, word_spans
 
 WIDTH, SIMILAR = 5, 75
 TREES, PREFIX = 36, 4
@@ -98,6 +98,7 @@ def _describe(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             sets = shingle_sets(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo])
             cols = [pa.array([len(s) for s in sets], pa.int64()), pa.array([set_key(s) for s in sets], pa.binary()), pa.array([signature(s).tobytes() if len(s) else b"" for s in sets], pa.binary())]
             yield pa.RecordBatch.from_arrays([b.column(0).slice(lo, hi - lo), *cols], names=["doc_id", "n_shingles", "k", "sig"])
+    release()
 
 
 def _labels(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -195,6 +196,7 @@ def _regions(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         left = (route[cut:], keys[cut:], marks[cut:])
     if left is not None and len(left[0]):
         yield work(*left)
+    release()
 
 
 def _again(limit: int):
@@ -241,6 +243,7 @@ def _confirm(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             both = len(np.intersect1d(x, y, assume_unique=True))
             ok.append(100 * both >= SIMILAR * (len(x) + len(y) - both))
         yield pa.RecordBatch.from_arrays([b.column("a"), b.column("b"), pa.array(ok)], names=["a", "b", "ok"])
+    release()
 
 
 def _texts_of(docs: DataFrame, nodes: DataFrame) -> DataFrame:

@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import keep_table
-from .textcore import LOWER, blocks, span_hash, text_buffers, word_spans
+from .textcore import LOWER, blocks, release, span_hash, text_buffers, word_spans
 
 CAPACITY = 2048
 #: A bin with no more than this many free places is done.
@@ -216,6 +216,7 @@ def _pack_task(path: str, capacity: int, end_id: int, with_ids: bool):
             if count >= LOCAL_PIECES:
                 yield from flush()
         yield from flush()
+        release()
 
     return run
 

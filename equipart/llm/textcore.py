@@ -7,6 +7,8 @@ buffer of many texts; callers bound its size (``blocks``), never the length of a
 
 from __future__ import annotations
 
+import ctypes
+import sys
 from collections.abc import Iterator
 
 import numpy as np
@@ -21,6 +23,13 @@ LOWER = np.arange(256, dtype=np.uint8)
 LOWER[65:91] += 32
 
 
+def release() -> None:
+    """Give freed memory back to the system at a task's end: idle Python workers stay alive between stages."""
+    pa.default_memory_pool().release_unused()
+    if sys.platform == "linux":
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 def mix(x: np.ndarray) -> np.ndarray:
     """A 64-bit finaliser (bijective), so that sums and products become hash-like."""
     x = x ^ (x >> _U(30))
