@@ -326,6 +326,14 @@ def near_duplicates(docs: DataFrame, hot: int = HOT, rounds: int = 3) -> DataFra
 
 
 def drop_near_duplicates(docs: DataFrame) -> DataFrame:
-    """The rows of `docs` that stay, one a component, with all their columns (rows equal in id and text stay together)."""
-    gone = near_duplicates(docs).where("not kept").select("doc_id").distinct().withColumnRenamed("doc_id", "__gone")
-    return docs.join(small(gone, NODES), F.col("doc_id").eqNullSafe(F.col("__gone")), "left_anti")
+    """The rows of `docs` that stay, one a component, with all their columns (rows equal in id and text stay together).
+
+    Ids may be null or stand for several texts, so a row is known by a hash of its id and text; of a component
+    the row of the least id stays (nulls last), the least hash among rows of one id."""
+    rows = docs.withColumn("__key", F.xxhash64("doc_id", "text"))
+    order = rows.groupBy("__key").agg(F.min(F.col("doc_id").cast("long")).alias("__id"))
+    verdict = near_duplicates(rows.select(F.col("__key").alias("doc_id"), "text"))
+    told = keep_table(verdict.where("n_shingles > 0").select(F.col("doc_id").alias("__key"), "component_id").distinct().join(order, "__key"), "verdict")
+    best = told.groupBy("component_id").agg(F.min(F.struct(F.col("__id").isNull().alias("none"), "__id", "__key")).alias("best"))
+    gone = keep_table(told.join(best, "component_id").where(F.col("__key") != F.col("best.__key")).select(F.col("__key").alias("__gone")), "near_copies")
+    return rows.join(small(gone, NODES), F.col("__key") == F.col("__gone"), "left_anti").drop("__key")

@@ -77,3 +77,13 @@ def test_components_of_a_path_and_a_star(spark, one_task):
     links = [(i, i + 1) for i in range(40)] + [(100, i) for i in range(101, 150)] + [(7, 7)]
     got = {r.node: r.root for r in components.components(spark.createDataFrame(links, "u long, v long"), one_task=one_task).collect()}
     assert got == {**{i: 0 for i in range(41)}, **{i: 100 for i in range(100, 150)}}
+
+
+def test_dropping_with_null_and_repeated_ids(spark):
+    text = lambda seed, n=60: " ".join(f"w{seed}x{i}" for i in range(n))
+    rows = [(1, text(1)), (None, text(1) + " end"), (None, text(2)), (None, text(3)), (5, text(4)), (6, text(5)), (6, text(4) + " end"), (7, text(5) + " end"), (8, ""), (None, "")]
+    docs = spark.createDataFrame([(i, t, "x") for i, t in rows], "doc_id long, text string, source string")
+    got = near_dedup.drop_near_duplicates(docs)
+    assert got.columns == docs.columns
+    kept = [(1, text(1)), (None, text(2)), (None, text(3)), (5, text(4)), (6, text(5)), (8, ""), (None, "")]
+    assert sorted(map(str, kept)) == sorted(str((r.doc_id, r.text)) for r in got.collect())
