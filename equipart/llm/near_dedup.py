@@ -3,8 +3,7 @@
 1. A text becomes its set of 5-word shingles (64-bit hashes) and 144 min-hashes; equal sets are one class.
 2. Each of 36 trees sorts the classes by a label of min-hashes.  Neighbours with a common prefix of four form a
    region; inside it all pairs with like enough sketches (2 bits of every min-hash) are candidates.  A region
-   that is too crowded goes deeper: it is cut along the longer prefix into blocks, each with its neighbours before it and with the
-   region's pivot, so depth adapts to density.
+   that is too crowded for one task is dealt into parts, and every two parts meet in a task.
 3. Candidates are confirmed on full shingle sets of whole texts; of a dense region a spanning set of candidates
    comes first, then, in further rounds, the untested candidates between different components.
 4. Components of the confirmed links, distributed.
@@ -34,12 +33,10 @@ TREES, PREFIX = 36, 4
 HASHES = TREES * PREFIX
 #: Likeness of sketches (of 144 places) from which a pair is a candidate: 4.9 deviations under the mean at 0.75.
 LIKE = 94
-#: Members of a region compared all with all; a larger one goes deeper.
-BLOCK = 4096
-#: Classes with one prefix from which its rows are dealt to many tasks.
+#: Classes with one prefix that one task compares all with all; of more, every two parts meet in a task.
 HOT = 50_000
 NODES = 2_000_000
-#: Members of dense blocks get a longer sketch, a byte of each of 1,024 min-hashes; likeness 4.5 deviations under 0.75.
+#: Members of dense regions get a longer sketch, a byte of each of 1,024 min-hashes; likeness 4.5 deviations under 0.75.
 LONG, LONG_LIKE = 1024, 707
 _LONG_MULT = (np.random.default_rng(71).integers(0, 1 << 31, LONG) * 2 + 1).astype(np.uint32)
 _MULT = (np.random.default_rng(20240607).integers(0, 1 << 31, HASHES) * 2 + 1).astype(np.uint32)
@@ -102,7 +99,7 @@ def _describe(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _labels(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Each class once a tree: its prefix, its longer prefix, its sketch."""
+    """Each class once a tree: its prefix, its sketch."""
     for b in batches:
         k, sig = b.column("k"), b.column("sig")
         for lo in range(0, len(k), 500):
@@ -116,12 +113,9 @@ def _labels(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             near = np.tile(np.arange(1, TREES + 1, dtype=np.uint64), (n, 1))
             for j in range(PREFIX):
                 near = mix(near * np.uint64(0x9E3779B97F4A7C15) + wide[:, :, j])
-            deep = near
-            for j in range(PREFIX):
-                deep = mix(deep * np.uint64(0x9E3779B97F4A7C15) + np.roll(wide, -1, 1)[:, :, j])
             keys = np.repeat(np.array(k.slice(lo, n).to_pylist(), object), TREES)
             marks = np.repeat(np.array([r.tobytes() for r in sketch], object), TREES)
-            yield pa.RecordBatch.from_arrays([pa.array(near.ravel().view(np.int64)), pa.array(deep.ravel().view(np.int64)), pa.array(keys, pa.binary()), pa.array(marks, pa.binary())], names=["near", "deep", "k", "sketch"])
+            yield pa.RecordBatch.from_arrays([pa.array(near.ravel().view(np.int64)), pa.array(keys, pa.binary()), pa.array(marks, pa.binary())], names=["near", "k", "sketch"])
 
 
 def agreement(a: np.ndarray, b: np.ndarray) -> np.ndarray:
@@ -131,8 +125,8 @@ def agreement(a: np.ndarray, b: np.ndarray) -> np.ndarray:
 
 
 def _dense(keys: np.ndarray, marks: np.ndarray) -> tuple[list[tuple[int, int]], np.ndarray | None]:
-    """Candidates of one block: all pairs if they are few, else each member's likest earlier one and the members
-    (a dense block, to be looked at again)."""
+    """Candidates of one region: all pairs if they are few, else each member's likest earlier one and the members
+    (a dense region, to be looked at again)."""
     m, every, best = len(marks), [], []
     total, touched = 0, np.zeros(m, bool)
     for i in range(1, m):
@@ -148,9 +142,9 @@ def _dense(keys: np.ndarray, marks: np.ndarray) -> tuple[list[tuple[int, int]],
 
 
 def _regions(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Candidate pairs (a, b) of the sorted labels, and dense blocks (members, sketches) for later rounds."""
+    """Candidate pairs (a, b) of the sorted labels, and dense regions (members, sketches) for later rounds."""
     names = ["a", "b", "members", "sketches"]
-    left: tuple | None = None
+    left: list[tuple] = []
 
     def out(pairs: list[tuple[bytes, bytes]], blocks_: list[tuple[bytes, bytes]]) -> pa.RecordBatch:
         a = [min(p) for p in pairs] + [None] * len(blocks_)
@@ -170,37 +164,34 @@ def _regions(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             at = at[agreement(marks[at], marks[at + d]) >= LIKE]
             pairs += [(keys[i], keys[i + d]) for i in at.tolist()]
         for s, z in zip(start[size > 8].tolist(), size[size > 8].tolist()):
-            for a in range(s, s + z, BLOCK):
-                # a block looks back at its neighbours in the sorted order and at the region's first member
-                of = np.unique(np.concatenate([[s], np.arange(max(s, a - 64), min(s + z, a + BLOCK))]))
-                found, members = _dense(keys[of], marks[of])
-                pairs += [(keys[of[i]], keys[of[j]]) for i, j in found]
-                if members is not None:
-                    dense.append((b"".join(keys[of[members]]), marks[of[members]].tobytes()))
+            found, members = _dense(keys[s : s + z], marks[s : s + z])
+            pairs += [(keys[s + i], keys[s + j]) for i, j in found]
+            if members is not None:
+                dense.append((b"".join(keys[s + members]), marks[s + members].tobytes()))
         return out(pairs, dense)
 
     for b in batches:
         route = b.column("route").to_numpy(zero_copy_only=False)
         keys = np.array(b.column("k").to_pylist(), object)
         marks = np.frombuffer(b"".join(b.column("sketch").to_pylist()), np.uint64).reshape(-1, 5)
-        if left is not None:
-            route, keys, marks = (np.concatenate(x) for x in zip(left, (route, keys, marks)))
+        if not len(route):
+            continue
+        # a region is held whole until its last row has come
         other = np.flatnonzero(route != route[-1])
         cut = int(other[-1]) + 1 if len(other) else 0
-        if len(route) - cut > 4 * BLOCK:  # a crowded region passes through in bounded pieces, which overlap by one block
-            yield work(route, keys, marks)
-            left = (route[-BLOCK:], keys[-BLOCK:], marks[-BLOCK:])
-            continue
-        if cut:
+        if left and (cut or route[0] != left[0][0][0]):
+            yield work(*(np.concatenate(x) for x in zip(*left, (route[:cut], keys[:cut], marks[:cut]))))
+            left = []
+        elif cut:
             yield work(route[:cut], keys[:cut], marks[:cut])
-        left = (route[cut:], keys[cut:], marks[cut:])
-    if left is not None and len(left[0]):
-        yield work(*left)
+        left.append((route[cut:], keys[cut:], marks[cut:]))
+    if left:
+        yield work(*(np.concatenate(x) for x in zip(*left)))
     release()
 
 
 def _again(limit: int):
-    """Cross-component candidates of a dense block, `limit` a member and other component (0: all)."""
+    """Cross-component candidates of a dense region, `limit` a member and other component (0: all)."""
 
     def pairs(pdf: pd.DataFrame) -> pd.DataFrame:
         marks = np.frombuffer(b"".join(pdf["sketch"]), np.uint64).reshape(-1, 5)
@@ -264,17 +255,18 @@ def _texts_of(docs: DataFrame, nodes: DataFrame) -> DataFrame:
 
 
 def candidate_regions(classes: DataFrame, hot: int = HOT) -> DataFrame:
-    """Candidate pairs and dense blocks of all trees."""
-    labels = lambda c: c.select("k", "sig").mapInArrow(_labels, "near long, deep long, k binary, sketch binary")
-    # prefixes shared by very many classes, judged on the classes whose key falls in one 64th: only where rows go depends on it
-    sample = labels(classes.where(F.pmod(F.xxhash64("k"), F.lit(64)) == 0)).groupBy("near").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("k", "sketch")).alias("pivot"))
-    crowded = keep_table(sample.where(F.col("n") * 64 > hot).select("near", F.ceil(F.col("n") * 64 / hot).cast("int").alias("ways"), "pivot"), "crowded")
+    """Candidate pairs and dense regions of all trees."""
+    labels = lambda c: c.select("k", "sig").mapInArrow(_labels, "near long, k binary, sketch binary")
+    # prefixes shared by very many classes, judged on the classes whose key falls in one 64th: only where rows go depends on it,
+    # since every two of a prefix's parts meet in a task, which then compares about `hot` classes all with all
+    sample = labels(classes.where(F.pmod(F.xxhash64("k"), F.lit(64)) == 0)).groupBy("near").agg(F.count(F.lit(1)).alias("n"))
+    crowded = keep_table(sample.where(F.col("n") * 64 > hot).select("near", F.ceil(F.col("n") * 128 / hot).cast("int").alias("ways")), "crowded")
     spread = labels(classes).join(small(crowded, NODES), "near", "left")
-    route = F.when(F.col("ways").isNull(), F.col("near")).otherwise(F.xxhash64("near", "deep", F.pmod(F.xxhash64("k"), F.col("ways"))))
-    dealt = spread.select(route.alias("route"), "deep", "k", "sketch")
-    pivots = spread.where("ways is not null").select(route.alias("route"), F.lit(None).cast("long").alias("deep"), F.col("pivot.k").alias("k"), F.col("pivot.sketch").alias("sketch")).distinct()
-    rows = dealt.unionByName(pivots).repartition("route").sortWithinPartitions("route", F.col("deep").asc_nulls_first(), "k")
-    return rows.select("route", "k", "sketch").mapInArrow(_regions, "a binary, b binary, members binary, sketches binary")
+    way = F.pmod(F.xxhash64("k"), F.col("ways"))
+    others = F.filter(F.sequence(F.lit(0).cast("long"), F.col("ways") - F.lit(1).cast("long")), lambda w: w != way)
+    routes = F.when(F.col("ways").isNull(), F.array("near")).otherwise(F.transform(others, lambda w: F.xxhash64("near", F.least(way, w), F.greatest(way, w))))
+    rows = spread.select(F.explode(routes).alias("route"), "k", "sketch").repartition("route").sortWithinPartitions("route", "k")
+    return rows.mapInArrow(_regions, "a binary, b binary, members binary, sketches binary")
 
 
 def near_duplicates(docs: DataFrame, hot: int = HOT, rounds: int = 3) -> DataFrame:

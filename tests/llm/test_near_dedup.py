@@ -1,6 +1,8 @@
 import random
 from collections import defaultdict
 
+import numpy as np
+import pyarrow as pa
 import pytest
 
 from equipart.llm import components, near_dedup
@@ -87,3 +89,36 @@ def test_dropping_with_null_and_repeated_ids(spark):
     assert got.columns == docs.columns
     kept = [(1, text(1)), (None, text(2)), (None, text(3)), (5, text(4)), (6, text(5)), (8, ""), (None, "")]
     assert sorted(map(str, kept)) == sorted(str((r.doc_id, r.text)) for r in got.collect())
+
+
+@pytest.mark.parametrize("size", [900, 30_000])
+def test_a_large_region_is_compared_whole(size):
+    n, rng = 9_000, np.random.default_rng(8)
+    marks = rng.integers(0, 1 << 63, (n, 5)).astype(np.uint64)
+    marks[:, 4] &= np.uint64(0xFFFFFFFF)  # 144 places of 2 bits
+    keys = [f"{i:016}".encode() for i in range(n)]
+    pairs = {(100, 8_900), (4_000, 4_300), (0, 8_999), (2_000, 6_500)}
+    for i, j in pairs:
+        marks[j] = marks[i]
+    table = pa.table({"route": [7] * n + [8], "k": [*keys, b"z" * 16], "sketch": [m.tobytes() for m in marks] + [b"z" * 40]})
+    found = [r for b in near_dedup._regions(iter(table.to_batches(size))) for r in b.to_pylist() if r["a"]]
+    assert {(int(r["a"]), int(r["b"])) for r in found} == pairs
+
+
+def test_pairs_in_different_parts_of_a_crowded_prefix_meet(spark):
+    rng = random.Random(3)
+    word = lambda: "".join(rng.choice("abcdefgh") for _ in range(6))
+    common, rows = [word() for _ in range(150)], []
+    for _ in range(400):
+        own = [word() for _ in range(45)]
+        rows += [" ".join([*common, *own]), " ".join([*common, *own[:-17], *[word() for _ in range(17)]])]
+    docs = spark.createDataFrame(list(enumerate(rows)), "doc_id long, text string")
+    classes = docs.mapInArrow(near_dedup._describe, "doc_id long, n_shingles long, k binary, sig binary").select("k", "sig").cache()
+    pairs = [{(r.a, r.b) for r in near_dedup.candidate_regions(classes, hot).where("a is not null and a <> b").collect()} for hot in (50_000, 128)]
+    dense = [{(r.members) for r in near_dedup.candidate_regions(classes, hot).where("members is not null").collect()} for hot in (50_000, 128)]
+    keys = {r.doc_id: r.k for r in docs.mapInArrow(near_dedup._describe, "doc_id long, n_shingles long, k binary, sig binary").collect()}
+    for found, crowds in zip(pairs, dense):
+        together = [{m[i : i + 16] for i in range(0, len(m), 16)} for m in map(bytes, crowds)]
+        for i in range(0, 800, 2):
+            a, b = sorted((bytes(keys[i]), bytes(keys[i + 1])))
+            assert (a, b) in found or any(a in t and b in t for t in together)
