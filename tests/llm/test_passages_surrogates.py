@@ -60,6 +60,27 @@ def test_repeated_passages(shared, hot):
     assert (s, e) == (30, 130)
 
 
+def test_verbatim_passages_around_a_line_of_thousands(spark):
+    rng = random.Random(31)
+    word = lambda: "".join(rng.choice("abcdefgh") for _ in range(6))
+    fill = lambda n: [word() for _ in range(n)]
+    line = fill(30)
+    rows = [fill(30) + line + fill(30) for _ in range(3000)]
+    for _ in range(150):
+        a = rng.randint(0, 20)
+        passage = fill(a) + line + fill(20 - a)
+        rows += [fill(30) + passage + fill(30) for _ in range(2)]
+    rng.shuffle(rows)
+    at = {}
+    for i, r in enumerate(rows):
+        for j in range(len(r) - 49):
+            at.setdefault(tuple(r[j : j + 50]), set()).add(i)
+    pairs = {tuple(sorted(x)) for x in at.values() if len(x) == 2}
+    assert len(pairs) == 150
+    got = {r.doc_id: r for r in passages.repeated_passages(spark.createDataFrame([(i, " ".join(r)) for i, r in enumerate(rows)], "doc_id long, text string")).collect()}
+    assert all(i in got and j in got and got[i].class_id == got[j].class_id == i and got[i].n_links == 1 for i, j in pairs)
+
+
 def test_verbatim_pairs_of_the_tables_are_found(documents):
     rows = documents.select("doc_id", "text").collect()
     at, again = {}, set()
