@@ -81,6 +81,25 @@ def test_verbatim_passages_around_a_line_of_thousands(spark):
     assert all(i in got and j in got and got[i].class_id == got[j].class_id == i and got[i].n_links == 1 for i, j in pairs)
 
 
+@pytest.mark.parametrize("edit", ["change", "insert", "delete"])
+def test_an_edit_beside_the_hits_loses_no_passage(edit):
+    least = 46
+    for seed in range(200):
+        rng = np.random.default_rng(seed)
+        n = int(rng.integers(57, 66))
+        words_ = rng.integers(0, 1 << 40, n).tolist()
+        at = int(rng.integers(5, n - 5))
+        new = [int(rng.integers(0, 1 << 40))]
+        other = {"change": words_[:at] + new + words_[at + 1 :], "insert": words_[:at] + new + words_[at:], "delete": words_[:at] + words_[at + 1 :]}[edit]
+        text = lambda w: np.array([hash(tuple(w[i : i + 5])) & (1 << 62) - 1 for i in range(len(w) - 4)], np.uint64)
+        fill = lambda: rng.integers(0, 1 << 40, 20).tolist()
+        a, b = text([*fill(), *words_, *fill()]), text([*fill(), *other, *fill()])
+        for hit in (20, 20 + n - 5):  # one hit, on either side of the edit
+            y = hit + (len(other) - n if hit > 20 + at else 0)
+            got = passages.common_runs(a, b, [(hit, y)], least)
+            assert got == [(20, 20 + n - 4, 20, 20 + len(other) - 4)], (seed, hit, at, n)
+
+
 def test_verbatim_pairs_of_the_tables_are_found(documents):
     rows = documents.select("doc_id", "text").collect()
     at, again = {}, set()
