@@ -2,7 +2,8 @@
 
 Each task tokenises its documents, cuts them into pieces of at most `capacity` ids and packs its pieces by
 best fit, longest first.  Bins that are nearly full are done.  The underfull ones become items: groups of
-`fan_in` tasks pack them again, then groups of groups, up to one.  Only (bin, fill) rows travel, never ids.
+`fan_in` tasks pack them again, then groups of groups, up to one.  A group sees its bins as counts of each fill
+(at most `capacity` rows a member), packs those, and tells the moves as ranges; so all underfull bins go up.
 
 Defined cases: a null or empty text is one piece holding the closing id; a text of any length is cut whole;
 repeated rows are packed each; a null doc_id stays null; other columns are left aside; an empty table gives
@@ -21,22 +22,24 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import keep_table
-from .textcore import LOWER, blocks, release, span_hash, text_buffers, word_spans
+from .common import keep_table, small
+from .textcore import LOWER, blocks, distinct_spans, release, text_buffers, word_spans
 
 CAPACITY = 2048
 #: A bin with no more than this many free places is done.
 SLACK = 8
 FAN_IN = 8
-#: Underfull bins a group may hand on, the emptiest first; the others stay as they are (bounds the root's memory).
-CARRY = 20_000
+#: Bytes of words and ids that a task's table may hold before it starts anew.
+TABLE_BYTES = 24_000_000
+#: Ranges of moved bins up to which they are broadcast (some 100 bytes each).
+MOVES = 200_000
 #: Pieces packed at once inside a task; a longer task packs several such runs.
 LOCAL_PIECES = 500_000
-_PIECE = "doc_id long, piece int, start long, length long, ids_crc32 long, bin long, offset long, fill long, part long"
+_PIECE = "doc_id long, piece int, start long, length long, ids_crc32 long, bin long, offset long, fill long, part long, nth long"
 
 
 class WordIds:
-    """Token ids of words under a `tokenizers` file, with a table of the words met so far.
+    """Token ids of words under a `tokenizers` file, with a table of the words met so far (known by their bytes).
 
     The text is cut at white space, and a final mark after a letter is a word of its own: this tokenizer's
     pattern never joins tokens across these cuts, and it ignores the case of A-Z.  A text that may hold one of the special
@@ -45,51 +48,36 @@ class WordIds:
 
     MARKS = np.isin(np.arange(256), np.frombuffer(b".,;:!?", np.uint8))
 
-    def __init__(self, path: str, most_words: int = 1_500_000):
+    def __init__(self, path: str, most_bytes: int = TABLE_BYTES):
         from tokenizers import Tokenizer
 
-        self.tokenizer, self.most = Tokenizer.from_file(path), most_words
+        self.tokenizer, self.most = Tokenizer.from_file(path), most_bytes
         self.clear()
 
     def clear(self) -> None:
-        self.keys = np.zeros(0, np.uint64)
+        self.place: dict[bytes, int] = {}
+        self.size = 0
         self.starts, self.counts, self.flat = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.uint32)
-        self.slots, self.mask = np.full(1 << 12, -1, np.int32), np.uint64((1 << 12) - 1)
-
-    def find(self, h: np.ndarray) -> np.ndarray:
-        """Index of each hash in the table, or -1 (open addressing, all probes at once)."""
-        out = np.full(len(h), -1, np.int64)
-        if not len(self.keys):
-            return out
-        todo, at = np.arange(len(h)), h & self.mask
-        while len(todo):
-            got = self.slots[at]
-            hit = (got >= 0) & (self.keys[np.maximum(got, 0)] == h[todo])
-            out[todo[hit]] = got[hit]
-            go = ~hit & (got >= 0)
-            todo, at = todo[go], (at[go] + np.uint64(1)) & self.mask
-        return out
-
-    def add(self, keys: np.ndarray, words: list[str]) -> None:
+
+    def add(self, words: list[bytes]) -> None:
         ids = []
-        for a in range(0, len(words), 5_000):  # an encoding is far larger than its ids
-            ids += [e.ids for e in self.tokenizer.encode_batch_fast(words[a : a + 5_000], add_special_tokens=False)]
+        for a in range(0, len(words), 2_000):  # an encoding is far larger than its ids
+            ids += [np.array(e.ids, np.uint32) for e in self.tokenizer.encode_batch_fast([w.decode("utf-8", "replace") for w in words[a : a + 2_000]], add_special_tokens=False)]
         counts = np.fromiter(map(len, ids), np.int64, len(ids))
-        flat = np.fromiter((i for x in ids for i in x), np.uint32, int(counts.sum()))
-        first = len(self.keys)
-        self.keys = np.concatenate([self.keys, keys])
+        self.place.update(zip(words, range(len(self.place), len(self.place) + len(words))))
         self.starts = np.concatenate([self.starts, len(self.flat) + np.cumsum(counts) - counts])
-        self.counts, self.flat = np.concatenate([self.counts, counts]), np.concatenate([self.flat, flat])
-        new = np.arange(first, len(self.keys))
-        if 2 * len(self.keys) > len(self.slots):
-            size = 1 << int(4 * len(self.keys) - 1).bit_length()
-            self.slots, self.mask, new = np.full(size, -1, np.int32), np.uint64(size - 1), np.arange(len(self.keys))
-        at = self.keys[new] & self.mask
-        while len(new):
-            free = self.slots[at] < 0
-            self.slots[at[free]] = new[free]
-            go = self.slots[at] != new
-            new, at = new[go], (at[go] + np.uint64(1)) & self.mask
+        self.counts, self.flat = np.concatenate([self.counts, counts]), np.concatenate([self.flat, *ids])
+        self.size += sum(map(len, words)) + 120 * len(words) + 4 * int(counts.sum())
+
+    def find(self, words: list[bytes]) -> np.ndarray:
+        """Place of each distinct word in the table, which takes in the new ones."""
+        new = [w for w in words if w not in self.place]
+        if new:
+            if self.size > self.most:
+                self.clear()
+                new = words
+            self.add(new)
+        return np.fromiter(map(self.place.__getitem__, words), np.int64, len(words))
 
     def encode(self, raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all rows in one array, and the first of each row (n+1)."""
@@ -106,17 +94,8 @@ class WordIds:
             s[at], e[at] = starts, ends - marked
             s[k[marked] - 1], e[k[marked] - 1] = ends[marked] - 1, ends[marked]
             first = np.concatenate([[0], k])[first]
-            h = span_hash(low, s, e)
-            index = self.find(h)
-            new = np.flatnonzero(index < 0)
-            if len(new):
-                if len(self.keys) > self.most:
-                    self.clear()
-                    new = np.arange(len(h))
-                keys, one = np.unique(h[new], return_index=True)
-                one = new[one]
-                self.add(keys, [low[a:b].tobytes().decode("utf-8", "replace") for a, b in zip(s[one], e[one])])
-                index = self.find(h)
+            which, distinct = distinct_spans(low, s, e)
+            index = self.find(distinct)[which]
             counts = self.counts[index]
             ends_ = np.cumsum(counts)
             begin = ends_ - counts
@@ -133,16 +112,6 @@ class WordIds:
         return ids, row
 
 
-_word_ids: dict[str, WordIds] = {}
-
-
-def word_ids(path: str) -> WordIds:
-    """One table a Python worker, kept from task to task."""
-    if path not in _word_ids:
-        _word_ids[path] = WordIds(path)
-    return _word_ids[path]
-
-
 def best_fit(lengths: np.ndarray, capacity: int) -> tuple[np.ndarray, np.ndarray]:
     """Bin number and place of each item, longest first into the fullest bin that still holds it."""
     bins, places = np.zeros(len(lengths), np.int64), np.zeros(len(lengths), np.int64)
@@ -170,8 +139,10 @@ def best_fit(lengths: np.ndarray, capacity: int) -> tuple[np.ndarray, np.ndarray
 def _pack_task(path: str, capacity: int, end_id: int, with_ids: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         part = TaskContext.get().partitionId()
+        table = WordIds(path)
         held: list[tuple] = []
         count, first_bin = 0, 0
+        same = np.zeros(capacity + 1, np.int64)  # bins so far of each fill
 
         def flush() -> Iterator[pa.RecordBatch]:
             nonlocal held, count, first_bin
@@ -181,9 +152,13 @@ def _pack_task(path: str, capacity: int, end_id: int, with_ids: bool):
             ids = [x for h in held for x in h[6]] if with_ids else None
             bins, places = best_fit(length, capacity)
             fill = np.bincount(bins, weights=length).astype(np.int64)
+            order, number = np.argsort(fill, kind="stable"), np.bincount(fill, minlength=capacity + 1)
+            nth = np.empty(len(fill), np.int64)
+            nth[order] = np.arange(len(fill)) - np.repeat(np.cumsum(number) - number, number) + np.repeat(same, number)
+            same[:] += number
             for a in range(0, len(doc), 20_000):
                 z = slice(a, a + 20_000)
-                cols = [pa.array(doc[z], mask=~valid[z]), pa.array(piece[z].astype(np.int32)), *(pa.array(x[z]) for x in (start, length, crc, (part << 32) + first_bin + bins, places, fill[bins])), pa.array(np.full(len(doc[z]), part))]
+                cols = [pa.array(doc[z], mask=~valid[z]), pa.array(piece[z].astype(np.int32)), *(pa.array(x[z]) for x in (start, length, crc, (part << 32) + first_bin + bins, places, fill[bins])), pa.array(np.full(len(doc[z]), part)), pa.array(nth[bins[z]])]
                 names = [x.split()[0] for x in _PIECE.split(",")]
                 if with_ids:
                     cols, names = [*cols, pa.array(ids[z], pa.list_(pa.int32()))], [*names, "ids"]
@@ -196,7 +171,6 @@ def _pack_task(path: str, capacity: int, end_id: int, with_ids: bool):
             valid_all = ~np.asarray(ids_col.is_null())
             doc_all = ids_col.fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64)
             raw, offsets = text_buffers(b.column(1))
-            table = word_ids(path)
             for lo, hi in blocks(offsets, 1_000_000):
                 ids, row = table.encode(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo])
                 n = np.diff(row) + 1
@@ -221,49 +195,96 @@ def _pack_task(path: str, capacity: int, end_id: int, with_ids: bool):
     return run
 
 
-def _merge(capacity: int, slack: int, carry: int, last: bool):
+def fit_counts(items: list[tuple[int, int, int]], capacity: int) -> tuple[list[tuple], list[tuple]]:
+    """Best fit, longest first, of items given as (length, group, count), in runs of equal items and equal bins.
+
+    Returns placements (group, length, first item, items, first bin, items a bin, place of a bin's first), each of
+    consecutive items laid into consecutive bins, and the bins as runs (first bin, bins, fill)."""
+    free: list[list[tuple[int, int]]] = [[] for _ in range(capacity + 1)]
+    mask, made, placed = 0, 0, []
+    for n, group, count in sorted(items, key=lambda x: (-x[0], x[1])):
+        done = 0
+        while done < count:
+            fits = mask >> n
+            if fits:
+                room = n + (fits & -fits).bit_length() - 1
+                first, bins = free[room].pop()
+            else:
+                room, first, bins = capacity, made, count
+            each = min(room // n, count - done)  # equal items fill the fullest bin that holds them before another
+            use = min(bins, max(1, (count - done) // each))
+            if not fits:
+                made += use
+            elif use < bins:
+                free[room].append((first + use, bins - use))
+            if not free[room]:
+                mask &= ~(1 << room)
+            placed.append((group, n, done, use * each, first, each, capacity - room))
+            done += use * each
+            left = room - n * each
+            free[left].append((first, use))
+            if left:
+                mask |= 1 << left
+    return placed, sorted((first, bins, capacity - room) for room, runs in enumerate(free) for first, bins in runs)
+
+
+_MOVE = "g long, fill long, low long, high long, first long, each long, at0 long, g2 long, fill2 long, nth2 long, active boolean"
+
+
+def _merge(capacity: int, slack: int, level: int, last: bool):
     def pack(pdf: pd.DataFrame) -> pd.DataFrame:
-        cur = pdf.groupby("cur", sort=True)["fill"].first()
-        bins, places = best_fit(cur.to_numpy(), capacity)
-        fill = np.bincount(bins, weights=cur.to_numpy()).astype(np.int64)
-        root = np.full(len(fill), -1, np.int64)
-        root[bins[::-1]] = cur.index.to_numpy()[::-1]  # a merged bin keeps the id of one of its own
-        k = cur.index.get_indexer(pdf["cur"])
-        out = pdf.assign(at=pdf["at"] + places[k], cur=root[bins[k]], fill=fill[bins[k]])
-        out["active"] = (out["fill"] < capacity - slack) & (not last)
-        left = out[out["active"]]
-        if len(left) > carry:
-            bound = np.sort(left["fill"].to_numpy())[carry]
-            out["active"] &= out["fill"] < bound
-        return out
+        """Moves of one group's bins, told by ranges of equal bins: a histogram however many bins there are."""
+        parent = int(pdf["parent"].iloc[0])
+        placed, bins = fit_counts(list(zip(pdf["fill"].tolist(), pdf["g"].tolist(), pdf["n"].tolist())), capacity)
+        starts = np.array([b[0] for b in bins])
+        seen: dict[int, int] = {}
+        nth = []
+        for _, n, fill in bins:
+            nth.append(seen.get(fill, 0))
+            seen[fill] = nth[-1] + n
+        out = []
+        for group, n, low, count, first, each, at in placed:
+            k = int(np.searchsorted(starts, first, side="right")) - 1
+            here, end = first, first + count // each
+            while here < end:
+                begin, size, fill = bins[k]
+                to = min(end, begin + size)
+                name = (level << 58) + (parent << 32) + here
+                out.append((group, n, low + (here - first) * each, low + (to - first) * each, name, each, at, parent, fill, nth[k] + here - begin, fill < capacity - slack and not last))
+                here, k = to, k + 1
+        return pd.DataFrame(out, columns=[c.split()[0] for c in _MOVE.split(",")])
 
     return pack
 
 
-def pack_pieces(docs: DataFrame, tokenizer_path: str, capacity: int = CAPACITY, end_id: int = 0, slack: int = SLACK, fan_in: int = FAN_IN, carry: int = CARRY, with_ids: bool = False) -> DataFrame:
+def pack_pieces(docs: DataFrame, tokenizer_path: str, capacity: int = CAPACITY, end_id: int = 0, slack: int = SLACK, fan_in: int = FAN_IN, with_ids: bool = False) -> DataFrame:
     """Per piece of `docs` (doc_id, text): doc_id, piece, start, length, ids_crc32, sequence_id, offset, and ids if wished."""
     schema = _PIECE + (", ids array<int>" if with_ids else "")
     rows = docs.select(F.col("doc_id").cast("long"), F.col("text"))
     local = keep_table(rows.mapInArrow(_pack_task(tokenizer_path, capacity, end_id, with_ids), schema), "pieces")
     top = local.agg(F.max("part")).first()[0]
-    moved = "bin long, cur long, at long, fill long, g long, active boolean"
-    active = local.where(F.col("fill") < capacity - slack).select("bin", "fill", "part").distinct()
-    active = active.select("bin", F.col("bin").alias("cur"), F.lit(0).cast("long").alias("at"), "fill", F.col("part").alias("g"), F.lit(True).alias("active"))
-    done, groups = [], (top or 0) + 1
-    while groups > 1:
-        last = groups <= fan_in
-        packed = active.withColumn("g", F.floor(F.col("g") / fan_in)).groupBy("g").applyInPandas(_merge(capacity, slack, carry, last), moved)
-        step = keep_table(packed, "merged_bins")
+    # a bin's first piece stands for it; of equal fills in a group a bin is known by its number
+    active = local.where((F.col("fill") < capacity - slack) & (F.col("offset") == 0))
+    active = active.select("bin", F.col("bin").alias("cur"), F.lit(0).cast("long").alias("at"), "fill", F.col("part").alias("g"), "nth")
+    done, groups, level = [], (top or 0) + 1, 0
+    while level == 0 or groups > 1:
+        level, last = level + 1, groups <= fan_in
+        counts = active.groupBy("g", "fill").agg(F.count(F.lit(1)).alias("n")).withColumn("parent", F.floor(F.col("g") / fan_in).cast("long"))
+        moves = keep_table(counts.groupBy("parent").applyInPandas(_merge(capacity, slack, level, last), _MOVE), "bin_moves")
+        on = [active["g"] == moves["g"], active["fill"] == moves["fill"], active["nth"] >= moves["low"], active["nth"] < moves["high"]]
+        t = F.col("nth") - F.col("low")
+        step = active.join(small(moves, MOVES), on).select(
+            "bin", (F.col("first") + F.floor(t / F.col("each"))).cast("long").alias("cur"), (F.col("at") + F.col("at0") + F.pmod(t, F.col("each")) * moves["fill"]).alias("at"),
+            F.col("fill2").alias("fill"), F.col("g2").alias("g"), (F.col("nth2") + F.floor(t / F.col("each"))).cast("long").alias("nth"), "active",
+        )
+        step = keep_table(step, "merged_bins")
         done.append(step.where("not active"))
-        active, groups = step.where("active"), -(-groups // fan_in)
-    if not done:
-        return local.withColumn("sequence_id", F.col("bin")).drop("bin", "fill", "part")
-    moves = done[0]
+        active, groups = step.where("active").drop("active"), -(-groups // fan_in)
+    moved = done[0]
     for d in done[1:]:
-        moves = moves.unionByName(d)
-    moves = moves.select("bin", "cur", "at")
-    out = local.join(moves, "bin", "left").withColumn("sequence_id", F.coalesce("cur", "bin")).withColumn("offset", F.col("offset") + F.coalesce("at", F.lit(0)))
-    return out.drop("bin", "cur", "at", "fill", "part")
+        moved = moved.unionByName(d)
+    out = local.join(moved.select("bin", "cur", "at"), "bin", "left").withColumn("sequence_id", F.coalesce("cur", "bin")).withColumn("offset", F.col("offset") + F.coalesce("at", F.lit(0)))
+    return out.drop("bin", "cur", "at", "fill", "part", "nth")
 
 
 def packed_sequences(docs: DataFrame, tokenizer_path: str, **options) -> DataFrame:

@@ -10,13 +10,13 @@ from __future__ import annotations
 import ctypes
 import sys
 from collections.abc import Iterator
+from hashlib import blake2b
 
 import numpy as np
 import pyarrow as pa
 
 _U = np.uint64
 _MULT = _U(0x9E3779B97F4A7C15)
-_BASE = _U(0xD6E8FEB86659FD93)  # odd, hence invertible modulo 2**64
 IS_SPACE = np.zeros(256, bool)
 IS_SPACE[[9, 10, 11, 12, 13, 32]] = True
 LOWER = np.arange(256, dtype=np.uint8)
@@ -39,22 +39,6 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> _U(31))
 
 
-BYTE_CODE = mix(np.arange(1, 257, dtype=np.uint64) * _MULT)
-_powers: dict[str, np.ndarray] = {}
-
-
-def powers(n: int, inverse: bool = False) -> np.ndarray:
-    """base**0 .. base**(n-1) modulo 2**64, or of the base's inverse; kept and grown by need."""
-    key, base = ("i", _U(pow(int(_BASE), -1, 1 << 64))) if inverse else ("p", _BASE)
-    have = _powers.get(key)
-    if have is None or len(have) < n:
-        size = 1 << max(16, int(n - 1).bit_length())
-        have = np.full(size, base, np.uint64)
-        have[0] = 1
-        _powers[key] = have = np.multiply.accumulate(have)
-    return have[:n]
-
-
 def text_buffers(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """Bytes and offsets (n+1) of a string column; a null counts as empty."""
     if isinstance(column, pa.ChunkedArray):
@@ -94,13 +78,21 @@ def word_spans(raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.nda
     return starts, ends, np.searchsorted(starts, offsets)
 
 
+def distinct_spans(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, list[bytes]]:
+    """Which of the distinct spans (by their bytes) each span is, and those."""
+    if not len(starts):
+        return np.zeros(0, np.int64), []
+    at = np.zeros(len(starts) + 1, np.int64)
+    np.cumsum(ends - starts, out=at[1:])
+    data = raw[np.arange(at[-1]) + np.repeat(starts - at[:-1], ends - starts)]
+    spans = pa.LargeBinaryArray.from_buffers(pa.large_binary(), len(starts), [None, pa.py_buffer(at), pa.py_buffer(data)]).dictionary_encode()
+    return spans.indices.to_numpy().astype(np.int64), spans.dictionary.to_pylist()
+
+
 def span_hash(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
-    """64-bit hash of each span's bytes: a polynomial in random byte codes, moved to exponent 0 and mixed."""
-    n = len(raw)
-    total = np.zeros(n + 1, np.uint64)
-    np.cumsum(BYTE_CODE[raw] * powers(n), out=total[1:])
-    value = (total[ends] - total[starts]) * powers(n + 1, True)[starts]
-    return mix(value + (ends - starts).astype(np.uint64) * _MULT)
+    """64 bits of each span's BLAKE2 digest, made once a distinct span: no text can be written to make two words one."""
+    which, spans = distinct_spans(raw, starts, ends)
+    return np.frombuffer(b"".join([blake2b(x, digest_size=8).digest() for x in spans]), np.uint64)[which]
 
 
 def shingle_hash(words: np.ndarray, first: np.ndarray, width: int = 5) -> tuple[np.ndarray, np.ndarray]:

@@ -116,3 +116,45 @@ def test_apportionment_is_the_divisor_method(spark):
         seats[s] += 1
         if n % 125 == 0:
             assert {k: sum(v.quotas[: n // 125]) for k, v in got.items()} == {r[0]: seats[r[0]] for r in t}
+
+
+def test_words_that_break_polynomial_hashes(spark):
+    """Complementary Thue-Morse words agree under any polynomial modulo a power of two."""
+    word = lambda n, a, b: "".join(a if bin(i).count("1") % 2 else b for i in range(n))
+    texts = [f"{word(n, *ab)} common end" for n in (512, 1024, 2048, 4096) for ab in ("ab", "ba")]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = packing.pack_pieces(docs.coalesce(1), tokenizer_file()).collect()
+    assert sorted((r.doc_id, r.piece, r.start, r.length, r.ids_crc32) for r in got) == sorted(brute_pieces(docs.collect()))
+
+
+def test_counted_best_fit_is_best_fit():
+    rng = np.random.default_rng(4)
+    for trial in range(60):
+        capacity = int(rng.integers(5, 60))
+        lengths = rng.integers(1, capacity + 1, int(rng.integers(1, 200)))
+        group = rng.integers(0, 3, len(lengths))
+        items = [(int(n), int(g), int(((lengths == n) & (group == g)).sum())) for n in np.unique(lengths) for g in range(3) if ((lengths == n) & (group == g)).any()]
+        placed, bins = packing.fit_counts(items, capacity)
+        want, _ = packing.best_fit(lengths, capacity)
+        assert sum(b[1] for b in bins) == want.max() + 1
+        cells = defaultdict(list)
+        seen = defaultdict(int)
+        for g, n, first, count, start, each, at in placed:
+            assert first == seen[g, n]
+            seen[g, n] += count
+            for t in range(count):
+                cells[start + t // each].append((at + t % each * n, n))
+        assert dict(seen) == {(g, n): c for n, g, c in items}
+        fill = {first + i: f for first, k, f in bins for i in range(k)}
+        for b, parts in cells.items():
+            at = 0
+            for offset, n in sorted(parts):
+                assert offset == at
+                at += n
+            assert at == fill[b] <= capacity
+
+
+def test_many_equal_bins_all_merge(spark):
+    docs = spark.createDataFrame([(i, "word " * 681) for i in range(300)], "doc_id long, text string").repartition(12)
+    got = packing.pack_pieces(docs, tokenizer_file(), fan_in=2).collect()
+    assert len({r.sequence_id for r in got}) == -(-300 // (2048 // max(r.length for r in got)))
