@@ -81,6 +81,33 @@ def test_verbatim_passages_around_a_line_of_thousands(spark):
     assert all(i in got and j in got and got[i].class_id == got[j].class_id == i and got[i].n_links == 1 for i, j in pairs)
 
 
+def test_all_pairs_among_texts_of_common_pieces(spark):
+    """Texts put together from pieces that are all common: every pair with 50 equal words ends in one class."""
+    rng = random.Random(77)
+    word = lambda: "".join(rng.choice("abcdefgh") for _ in range(6))
+    pieces = [[word() for _ in range(rng.randint(8, 45))] for _ in range(25)]
+    rows = []
+    for _ in range(220):
+        rows.append([w for _ in range(rng.randint(1, 4)) for w in rng.choice(pieces) + [word() for _ in range(rng.choice([0, 0, 1, 30]))]])
+    at, up = {}, list(range(len(rows)))
+
+    def find(x):
+        while up[x] != x:
+            x = up[x]
+        return x
+
+    found = set()
+    for i, r in enumerate(rows):
+        for j in range(len(r) - 49):
+            k = tuple(r[j : j + 50])
+            if at.setdefault(k, i) != i:
+                found |= {at[k], i}
+                up[find(i)] = find(at[k])
+    got = {r.doc_id: r.class_id for r in passages.repeated_passages(spark.createDataFrame([(i, " ".join(r)) for i, r in enumerate(rows)], "doc_id long, text string"), hot=200).collect()}
+    assert len(found) > 30 and found <= set(got)
+    assert all(got[i] == got[j] for i in found for j in found if find(i) == find(j))
+
+
 @pytest.mark.parametrize("edit", ["change", "insert", "delete"])
 def test_an_edit_beside_the_hits_loses_no_passage(edit):
     least = 46
