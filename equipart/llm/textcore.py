@@ -89,10 +89,23 @@ def distinct_spans(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tup
     return spans.indices.to_numpy().astype(np.int64), spans.dictionary.to_pylist()
 
 
+_digests: dict[bytes, bytes] = {}
+
+
 def span_hash(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
     """64 bits of each span's BLAKE2 digest, made once a distinct span: no text can be written to make two words one."""
     which, spans = distinct_spans(raw, starts, ends)
-    return np.frombuffer(b"".join([blake2b(x, digest_size=8).digest() for x in spans]), np.uint64)[which]
+    if len(_digests) > 100_000:
+        _digests.clear()
+    out = []
+    for x in spans:
+        got = _digests.get(x)
+        if got is None:
+            got = blake2b(x, digest_size=8).digest()
+            if len(x) <= 24:  # short spans come again
+                _digests[x] = got
+        out.append(got)
+    return np.frombuffer(b"".join(out), np.uint64)[which]
 
 
 def shingle_hash(words: np.ndarray, first: np.ndarray, width: int = 5) -> tuple[np.ndarray, np.ndarray]:

@@ -87,7 +87,7 @@ def test_all_pairs_among_texts_of_common_pieces(spark):
     word = lambda: "".join(rng.choice("abcdefgh") for _ in range(6))
     pieces = [[word() for _ in range(rng.randint(8, 45))] for _ in range(25)]
     rows = []
-    for _ in range(220):
+    for _ in range(500):
         rows.append([w for _ in range(rng.randint(1, 4)) for w in rng.choice(pieces) + [word() for _ in range(rng.choice([0, 0, 1, 30]))]])
     at, up = {}, list(range(len(rows)))
 
