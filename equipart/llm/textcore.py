@@ -89,23 +89,60 @@ def distinct_spans(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tup
     return spans.indices.to_numpy().astype(np.int64), spans.dictionary.to_pylist()
 
 
-_digests: dict[bytes, bytes] = {}
+#: Longest span that is hashed in vector steps, in bytes.
+LONG_SPAN = 512
+_SIP = [_U(x) for x in (0x736F6D6570736575, 0x646F72616E646F6D, 0x6C7967656E657261, 0x7465646279746573)]  # fixed values of SipHash
+_KEY = (_U(0x9AE16A3B2F90404F), _U(0xC3A5C85C97CB3127))
+
+
+def _round(v: list[np.ndarray]) -> None:
+    def half(a: int, b: int, c: int, d: int, x: int, y: int) -> None:
+        v[a] = v[a] + v[b]
+        v[b] = (v[b] << _U(x) | v[b] >> _U(64 - x)) ^ v[a]
+        v[c] = v[c] + v[d]
+        v[d] = (v[d] << _U(y) | v[d] >> _U(64 - y)) ^ v[c]
+
+    half(0, 1, 2, 3, 13, 16)
+    v[0] = v[0] << _U(32) | v[0] >> _U(32)
+    half(2, 1, 0, 3, 17, 21)
+    v[2] = v[2] << _U(32) | v[2] >> _U(32)
 
 
 def span_hash(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
-    """64 bits of each span's BLAKE2 digest, made once a distinct span: no text can be written to make two words one."""
-    which, spans = distinct_spans(raw, starts, ends)
-    if len(_digests) > 100_000:
-        _digests.clear()
-    out = []
-    for x in spans:
-        got = _digests.get(x)
-        if got is None:
-            got = blake2b(x, digest_size=8).digest()
-            if len(x) <= 24:  # short spans come again
-                _digests[x] = got
-        out.append(got)
-    return np.frombuffer(b"".join(out), np.uint64)[which]
+    """64-bit hash of each span's bytes: SipHash-1-3, all spans at once; BLAKE2 for the few long ones.
+
+    Unlike a polynomial, its 256 bits of state can't be steered by repeats in a text."""
+    n = ends - starts
+    out = np.zeros(len(n), np.uint64)
+    for i in np.flatnonzero(n > LONG_SPAN).tolist():
+        out[i] = int.from_bytes(blake2b(raw[starts[i] : ends[i]].tobytes(), digest_size=8).digest(), "little")
+    padded = np.concatenate([raw, np.zeros(8, np.uint8)])
+    words = np.ndarray((len(raw) + 1,), np.uint64, padded.data, strides=(1,))
+    live = np.flatnonzero(n <= LONG_SPAN)
+    # spans of as many blocks of eight bytes share each step
+    live = live[np.argsort(n[live] >> 3, kind="stable")]
+    at, size = starts[live], n[live]
+    v = [np.full(len(live), x ^ _KEY[i & 1], np.uint64) for i, x in enumerate(_SIP)]
+    blocks_ = size >> 3
+    done, k = 0, 0
+    while done < len(live):
+        to = int(np.searchsorted(blocks_, k, side="right"))  # their last block holds what is left and the length
+        here = np.minimum(at[done:] + 8 * k, len(raw))
+        m = words[here]
+        part = to - done
+        rest = (size[done:to] & 7).astype(np.uint64)
+        m[:part] = m[:part] & ((_U(1) << (rest << _U(3))) - _U(1)) | (size[done:to].astype(np.uint64) << _U(56))
+        v[3] = v[3] ^ m
+        _round(v)
+        v[0] = v[0] ^ m
+        last = [x[:part].copy() for x in v]
+        last[2] = last[2] ^ _U(0xFF)
+        for _ in range(3):
+            _round(last)
+        out[live[done:to]] = last[0] ^ last[1] ^ last[2] ^ last[3]
+        v = [x[part:] for x in v]
+        done, k = to, k + 1
+    return out
 
 
 def shingle_hash(words: np.ndarray, first: np.ndarray, width: int = 5) -> tuple[np.ndarray, np.ndarray]:
