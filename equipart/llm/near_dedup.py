@@ -1,9 +1,10 @@
 """Near-duplicate documents by a MinHash LSH forest.
 
 1. A text becomes its set of 5-word shingles (64-bit hashes) and 144 min-hashes; equal sets are one class.
-2. Each of 36 trees sorts the classes by a label of min-hashes.  Neighbours with a common prefix of four form a
-   region; inside it all pairs with like enough sketches (2 bits of every min-hash) are candidates.  A region
-   that is too crowded for one task is dealt into parts, and every two parts meet in a task.
+2. Each of 36 trees sorts the classes by the signature, begun at the tree's own four min-hashes.  Neighbours with a common
+   prefix of four form a region; inside it pairs with like enough sketches (2 bits of every min-hash) are candidates.  Where
+   these are many the region is deepened: the neighbours of longest common prefix, at any depth, are its first
+   candidates.  A region that is too crowded for one task is dealt into parts, and every two parts meet in a task.
 3. Candidates are confirmed on full shingle sets of whole texts; of a dense region a spanning set of candidates
    comes first, then, in further rounds, the untested candidates between different components.
 4. Components of the confirmed links, distributed.
@@ -33,6 +34,8 @@ TREES, PREFIX = 36, 4
 HASHES = TREES * PREFIX
 #: Likeness of sketches (of 144 places) from which a pair is a candidate: 4.9 deviations under the mean at 0.75.
 LIKE = 94
+#: Neighbours on either side of a member in the order of common prefixes.
+NEIGHBOURS = 8
 #: Classes with one prefix that one task compares all with all; of more, every two parts meet in a task.
 HOT = 50_000
 NODES = 2_000_000
@@ -86,6 +89,7 @@ def _long(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for lo, hi in blocks(offsets, 400_000):
             sets = shingle_sets(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo])
             yield pa.RecordBatch.from_arrays([b.column("k").slice(lo, hi - lo), pa.array([long_sketch(s).tobytes() for s in sets], pa.binary())], names=["k", "long"])
+    release()
 
 
 def _describe(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -115,7 +119,8 @@ def _labels(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 near = mix(near * np.uint64(0x9E3779B97F4A7C15) + wide[:, :, j])
             keys = np.repeat(np.array(k.slice(lo, n).to_pylist(), object), TREES)
             marks = np.repeat(np.array([r.tobytes() for r in sketch], object), TREES)
-            yield pa.RecordBatch.from_arrays([pa.array(near.ravel().view(np.int64)), pa.array(keys, pa.binary()), pa.array(marks, pa.binary())], names=["near", "k", "sketch"])
+            trees = np.tile(np.arange(TREES, dtype=np.int32), n)
+            yield pa.RecordBatch.from_arrays([pa.array(near.ravel().view(np.int64)), pa.array(trees), pa.array(keys, pa.binary()), pa.array(marks, pa.binary())], names=["near", "tree", "k", "sketch"])
 
 
 def agreement(a: np.ndarray, b: np.ndarray) -> np.ndarray:
@@ -124,21 +129,41 @@ def agreement(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return HASHES - np.bitwise_count((x | (x >> np.uint64(1))) & _ODD).sum(-1)
 
 
-def _dense(keys: np.ndarray, marks: np.ndarray) -> tuple[list[tuple[int, int]], np.ndarray | None]:
-    """Candidates of one region: all pairs if they are few, else each member's likest earlier one and the members
-    (a dense region, to be looked at again)."""
-    m, every, best = len(marks), [], []
-    total, touched = 0, np.zeros(m, bool)
+def prefix_order(marks: np.ndarray, tree: int) -> np.ndarray:
+    """Order of a region's members by the rest of the tree's label: the signature from the tree's own places on, around
+    to them again.  Neighbours in it have the longest common prefixes, however deep."""
+    label = np.zeros((len(marks), 40), np.uint8)
+    label[:, :TREES] = np.roll(np.ascontiguousarray(marks).view(np.uint8).reshape(-1, 40)[:, :TREES], -tree, axis=1)
+    return np.lexsort(label.view(">u8").T[::-1])
+
+
+def _dense(marks: np.ndarray, tree: int) -> tuple[list[tuple[int, int]], np.ndarray | None]:
+    """Candidates of one region.  If the like pairs are few, all.  Else the region is deepened: each member's likest among
+    its neighbours of longest common prefix, and where none of these is like enough its likest of all; with the members
+    that have like ones (a dense region, to be looked at again)."""
+    m, every, best = len(marks), [], {}
+    order = prefix_order(marks, tree)
+    near = np.zeros(m, np.int64)
+    partner = np.full(m, -1)
+    for d in range(1, min(m, NEIGHBOURS + 1)):
+        like = agreement(marks[order[d:]], marks[order[:-d]])
+        for one, other in ((order[d:], order[:-d]), (order[:-d], order[d:])):
+            more = like > np.maximum(near[one], LIKE - 1)
+            near[one[more]], partner[one[more]] = like[more], other[more]
+    total, touched = 0, partner >= 0
     for i in range(1, m):
         like = agreement(marks[i], marks[:i])
         at = np.flatnonzero(like >= LIKE)
         if len(at):
             touched[i] = touched[at] = True
             total += len(at)
-            best.append((int(at[np.argmax(like[at])]), i))
+            if partner[i] < 0:
+                best[i] = int(at[np.argmax(like[at])])
             if total <= 8 * m:
                 every += [(int(j), i) for j in at]
-    return (every, None) if total <= 8 * m else (best, np.flatnonzero(touched))
+    if total <= 8 * m:
+        return every, None
+    return [*((int(partner[i]), int(i)) for i in np.flatnonzero(partner >= 0)), *((j, i) for i, j in best.items())], np.flatnonzero(touched)
 
 
 def _regions(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -152,7 +177,7 @@ def _regions(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         none = [None] * len(pairs)
         return pa.RecordBatch.from_arrays([pa.array(x, pa.binary()) for x in (a, b, none + [x[0] for x in blocks_], none + [x[1] for x in blocks_])], names=names)
 
-    def work(route: np.ndarray, keys: np.ndarray, marks: np.ndarray) -> pa.RecordBatch:
+    def work(route: np.ndarray, trees: np.ndarray, keys: np.ndarray, marks: np.ndarray) -> pa.RecordBatch:
         pairs: list[tuple[bytes, bytes]] = []
         dense: list[tuple[bytes, bytes]] = []
         n = len(route)
@@ -164,7 +189,7 @@ def _regions(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             at = at[agreement(marks[at], marks[at + d]) >= LIKE]
             pairs += [(keys[i], keys[i + d]) for i in at.tolist()]
         for s, z in zip(start[size > 8].tolist(), size[size > 8].tolist()):
-            found, members = _dense(keys[s : s + z], marks[s : s + z])
+            found, members = _dense(marks[s : s + z], int(trees[s]))
             pairs += [(keys[s + i], keys[s + j]) for i, j in found]
             if members is not None:
                 dense.append((b"".join(keys[s + members]), marks[s + members].tobytes()))
@@ -172,6 +197,7 @@ def _regions(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
     for b in batches:
         route = b.column("route").to_numpy(zero_copy_only=False)
+        trees = b.column("tree").to_numpy(zero_copy_only=False)
         keys = np.array(b.column("k").to_pylist(), object)
         marks = np.frombuffer(b"".join(b.column("sketch").to_pylist()), np.uint64).reshape(-1, 5)
         if not len(route):
@@ -180,13 +206,14 @@ def _regions(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         other = np.flatnonzero(route != route[-1])
         cut = int(other[-1]) + 1 if len(other) else 0
         if left and (cut or route[0] != left[0][0][0]):
-            yield work(*(np.concatenate(x) for x in zip(*left, (route[:cut], keys[:cut], marks[:cut]))))
+            yield work(*(np.concatenate(x) for x in zip(*left, (route[:cut], trees[:cut], keys[:cut], marks[:cut]))))
             left = []
         elif cut:
-            yield work(route[:cut], keys[:cut], marks[:cut])
-        left.append((route[cut:], keys[cut:], marks[cut:]))
+            yield work(route[:cut], trees[:cut], keys[:cut], marks[:cut])
+        left.append((route[cut:], trees[cut:], keys[cut:], marks[cut:]))
     if left:
         yield work(*(np.concatenate(x) for x in zip(*left)))
+    left.clear()
     release()
 
 
@@ -248,6 +275,7 @@ def _texts_of(docs: DataFrame, nodes: DataFrame) -> DataFrame:
                 part = b.slice(lo, hi - lo)
                 own = pa.array([set_key(s) == k for s, k in zip(sets, part.column("k").to_pylist())], pa.bool_())
                 yield pa.RecordBatch.from_arrays([part.column("k"), part.column("text")], names=["k", "text"]).filter(own)
+        release()
 
     on = F.col("doc_id").eqNullSafe(F.col("min_doc"))
     found = docs.select("doc_id", "text").join(small(nodes, NODES), on).select("k", "text").mapInArrow(keyed, "k binary, text string")
@@ -256,7 +284,7 @@ def _texts_of(docs: DataFrame, nodes: DataFrame) -> DataFrame:
 
 def candidate_regions(classes: DataFrame, hot: int = HOT) -> DataFrame:
     """Candidate pairs and dense regions of all trees."""
-    labels = lambda c: c.select("k", "sig").mapInArrow(_labels, "near long, k binary, sketch binary")
+    labels = lambda c: c.select("k", "sig").mapInArrow(_labels, "near long, tree int, k binary, sketch binary")
     # prefixes shared by very many classes, judged on the classes whose key falls in one 64th: only where rows go depends on it,
     # since every two of a prefix's parts meet in a task, which then compares about `hot` classes all with all
     sample = labels(classes.where(F.pmod(F.xxhash64("k"), F.lit(64)) == 0)).groupBy("near").agg(F.count(F.lit(1)).alias("n"))
@@ -265,7 +293,7 @@ def candidate_regions(classes: DataFrame, hot: int = HOT) -> DataFrame:
     way = F.pmod(F.xxhash64("k"), F.col("ways"))
     others = F.filter(F.sequence(F.lit(0).cast("long"), F.col("ways") - F.lit(1).cast("long")), lambda w: w != way)
     routes = F.when(F.col("ways").isNull(), F.array("near")).otherwise(F.transform(others, lambda w: F.xxhash64("near", F.least(way, w), F.greatest(way, w))))
-    rows = spread.select(F.explode(routes).alias("route"), "k", "sketch").repartition("route").sortWithinPartitions("route", "k")
+    rows = spread.select(F.explode(routes).alias("route"), "tree", "k", "sketch").repartition("route").sortWithinPartitions("route", "k")
     return rows.mapInArrow(_regions, "a binary, b binary, members binary, sketches binary")
 
 

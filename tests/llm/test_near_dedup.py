@@ -100,7 +100,7 @@ def test_a_large_region_is_compared_whole(size):
     pairs = {(100, 8_900), (4_000, 4_300), (0, 8_999), (2_000, 6_500)}
     for i, j in pairs:
         marks[j] = marks[i]
-    table = pa.table({"route": [7] * n + [8], "k": [*keys, b"z" * 16], "sketch": [m.tobytes() for m in marks] + [b"z" * 40]})
+    table = pa.table({"route": [7] * n + [8], "tree": pa.array([3] * n + [0], pa.int32()), "k": [*keys, b"z" * 16], "sketch": [m.tobytes() for m in marks] + [b"z" * 40]})
     found = [r for b in near_dedup._regions(iter(table.to_batches(size))) for r in b.to_pylist() if r["a"]]
     assert {(int(r["a"]), int(r["b"])) for r in found} == pairs
 
@@ -122,3 +122,28 @@ def test_pairs_in_different_parts_of_a_crowded_prefix_meet(spark):
         for i in range(0, 800, 2):
             a, b = sorted((bytes(keys[i]), bytes(keys[i + 1])))
             assert (a, b) in found or any(a in t and b in t for t in together)
+
+
+def test_neighbours_have_the_longest_common_prefixes():
+    rng = np.random.default_rng(12)
+    marks = rng.integers(0, 1 << 63, (300, 5)).astype(np.uint64)
+    marks[:, 4] &= np.uint64(0xFFFFFFFF)
+    marks[200:] = marks[rng.integers(0, 200, 100)]
+    marks[200:, 2] ^= np.uint64(1) << rng.integers(0, 60, 100).astype(np.uint64)  # one place of byte 16 to 23 differs
+    label = lambda m, t: np.roll(m.view(np.uint8)[:36], -t).tolist()
+    common = lambda a, b: next((i for i, (x, y) in enumerate(zip(a, b)) if x != y), 36)
+    for tree in (0, 17, 35):
+        order = near_dedup.prefix_order(marks, tree)
+        labels = [label(marks[i], tree) for i in order]
+        assert labels == sorted(labels)
+        for at in range(1, 299, 13):
+            deepest = max(common(labels[at], x) for i, x in enumerate(labels) if i != at)
+            assert deepest == max(common(labels[at], labels[at - 1]), common(labels[at], labels[at + 1]))
+
+
+def test_two_words_are_never_one(spark):
+    """Complementary Thue-Morse words, which polynomial hashes confuse, link nothing."""
+    word = lambda a, b: "".join(a if bin(i).count("1") % 2 else b for i in range(4096))
+    docs = spark.createDataFrame([(i, f"{word(*ab)} " * 9) for i, ab in enumerate(("ab", "ba", "cd", "dc"))], "doc_id long, text string")
+    got = {r.doc_id: r.component_id for r in near_dedup.near_duplicates(docs).collect()}
+    assert got == {i: i for i in range(4)}
