@@ -2,7 +2,8 @@
 
 1. Every part (a task's rows) hashes its normalised texts and keeps one narrow record a row.
 2. It sends each owner (a range of fingerprints) its distinct fingerprints, sorted and Golomb-Rice coded.
-3. An owner answers each part with a bitmap: which of its fingerprints some other part holds too.
+3. An owner answers each part with a bitmap: which of its fingerprints some other part holds too, or itself twice.
+   The part opens it beside the code it has sent.
 4. Only suspects (a set bit, or a repeat inside the part) have their texts shuffled.  They are grouped by the
    normalised bytes themselves, so equality is proved by content; copies collapse before the shuffle.
 
@@ -78,29 +79,32 @@ def _codes(owners: int):
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), (pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.binary(), pa.binary()))], names=["owner", "part", "n", "bits", "code", "again"])
 
     def answer(key: tuple, table: pa.Table) -> pa.Table:
-        base = np.uint64(int(key[0].as_py()) * width)
         names = ("part", "n", "bits", "code", "again")
         rows = sorted(zip(*(table.column(c).to_pylist() for c in names)), key=lambda r: r[0])
         lists = [rice_decode(code, n, bits) for _, n, bits, code, _ in rows]
         found, times = np.unique(np.concatenate(lists), return_counts=True)
-        out_part, out_fp = [], []
-        for (part, n, _, _, again), mine in zip(rows, lists):
-            # the bitmap that this part receives; it is opened here, so that only suspects travel on
-            bitmap = (times[np.searchsorted(found, mine)] > 1) | np.unpackbits(np.frombuffer(again, np.uint8), count=n).astype(bool)
-            hit = mine[bitmap] + base
-            out_part.append(np.full(len(hit), part))
-            out_fp.append(hit)
-        fps = np.unique(np.concatenate(out_fp))
-        return pa.table({"fp": pa.array(fps.view(np.int64))})
+        maps = [(times[np.searchsorted(found, mine)] > 1) | np.unpackbits(np.frombuffer(again, np.uint8), count=n).astype(bool) for (_, n, _, _, again), mine in zip(rows, lists)]
+        some = [(r[0], np.packbits(m).tobytes()) for r, m in zip(rows, maps) if m.any()]
+        return pa.table({"owner": pa.array([key[0].as_py()] * len(some), pa.int64()), "part": pa.array([p for p, _ in some], pa.int64()), "bitmap": pa.array([m for _, m in some], pa.binary())})
 
-    return encode, answer
+    def open_(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """A part's fingerprints whose bits are set in the owner's answer."""
+        for b in batches:
+            for owner, n, bits, code, bitmap in zip(*(b.column(c).to_pylist() for c in ("owner", "n", "bits", "code", "bitmap"))):
+                hit = rice_decode(code, n, bits)[np.unpackbits(np.frombuffer(bitmap, np.uint8), count=n).astype(bool)]
+                yield pa.RecordBatch.from_arrays([pa.array((hit + np.uint64(owner * width)).view(np.int64))], names=["fp"])
+
+    return encode, answer, open_
 
 
 def suspects(records: DataFrame, owners: int) -> DataFrame:
     """Distinct fingerprints that more than one row may hold, by the coded exchange; `records` has part and fp."""
-    encode, answer = _codes(owners)
-    coded = records.select("part", "fp").mapInArrow(encode, "owner long, part long, n long, bits int, code binary, again binary")
-    return coded.groupBy("owner").applyInArrow(answer, "fp long")
+    encode, answer, open_ = _codes(owners)
+    coded = keep_table(records.select("part", "fp").mapInArrow(encode, "owner long, part long, n long, bits int, code binary, again binary"), "coded")
+    bitmaps = coded.groupBy("owner").applyInArrow(answer, "owner long, part long, bitmap binary")
+    # a part and an owner exchange one message each; records in several files of one part send one each and are told by their code
+    back = coded.drop("again").join(bitmaps, ["owner", "part"])
+    return back.select("owner", "n", "bits", "code", "bitmap").mapInArrow(open_, "fp long").distinct()
 
 
 def exact_duplicates(docs: DataFrame, owner_rows: int = OWNER_ROWS) -> DataFrame:
@@ -159,6 +163,7 @@ def drop_exact_duplicates(docs: DataFrame) -> DataFrame:
     heads = rows.join(small(stay, BROADCAST_ROWS), (F.col("__sha") == F.col("__of")) & F.col("doc_id").eqNullSafe(F.col("__id"))).drop("__of", "__id")
     heads = heads.join(small(many, BROADCAST_ROWS), F.col("__sha") == F.col("__many"), "left_semi")
     if not verdict.where("not kept and doc_id <=> keep_id").isEmpty():
-        first = heads.orderBy("__sha", F.desc("__chars")).dropDuplicates(["__sha"])
-        return lone.unionByName(first).drop("__sha", "__chars")
+        row, order = F.struct(*[F.col(f"`{c}`") for c in docs.columns]), F.struct((-F.col("__chars")).alias("c"), F.xxhash64(*[F.col(f"`{c}`") for c in docs.columns]).alias("h"))
+        first = heads.groupBy("__sha").agg(F.min_by(row, order).alias("__row"))
+        return lone.drop("__sha", "__chars").unionByName(first.select("__row.*"))
     return lone.unionByName(heads).drop("__sha", "__chars")
