@@ -4,7 +4,7 @@ Each source's documents are laid in a seeded order on a line of words, cut into
 the mix gets an equal house of block seats; a source's seats in the first j shards are its quota of the
 divisor method for j houses (which never takes a seat back as the house grows, so a shard's quotas are
 differences and are integers that sum to the shard).  A source's seats are filled by whole passes over its
-blocks and one seeded, evenly spread part of a pass.
+blocks and one seeded, evenly spread part of a pass, and dealt to the shards in that order, each its quota.
 
 Defined cases: null or empty texts have size 0 and take 0; a null source is a source of its own, last in
 order; a source of size 0 has target 0; repeated rows are separate rows; an empty table gives no rows.
@@ -88,9 +88,10 @@ def apportion(targets: DataFrame, block_words: int, shards: int) -> DataFrame:
 
 
 def mix_sources(docs: DataFrame, seed: int = 17, block_words: int = BLOCK_WORDS, shards: int = SHARDS, bucket_rows: int = BUCKET_ROWS) -> DataFrame:
-    """Per row of `docs` (doc_id, text, source): doc_id, source, size, source_size, target, taken, copies.
+    """Per row of `docs` (doc_id, text, source): doc_id, source, size, source_size, target, taken, shards.
 
-    `taken` counts the words of the chosen blocks that fall on the document (at most twice its size).
+    `taken` counts the words of the chosen blocks that fall on the document (at most twice its size), and `shards`
+    (shard, words) says to which shards of the mix they go: each shard takes its quota of the source's blocks.
     """
     hashed = docs.select("doc_id", "source", word_count(F.col("text")).alias("size"), F.xxhash64(F.lit(seed), "doc_id", "text").alias("h"))
     rows = keep_table(hashed, "mix_sizes")
@@ -112,20 +113,28 @@ def mix_sources(docs: DataFrame, seed: int = 17, block_words: int = BLOCK_WORDS,
     done = done.withColumn("rest", (F.col("seats") - F.col("passes") * F.col("blocks")).cast("decimal(38,0)"))
     done = done.withColumn("phase", F.pmod(F.xxhash64(F.lit(seed), "source"), F.greatest("blocks", F.lit(1))).cast("decimal(38,0)"))
 
+    def before_it(j):
+        """How many of the `rest` evenly spread blocks come before block j: an exact count by a telescoping floor."""
+        return F.floor((j.cast("decimal(38,0)") * F.col("rest") + F.col("phase")) / F.col("blocks").cast("decimal(38,0)")).cast("long")
+
     def chosen(j):
-        """Whether block j is among the `rest` evenly spread ones: an exact count by a telescoping floor."""
-        at = lambda x: F.floor((x.cast("decimal(38,0)") * F.col("rest") + F.col("phase")) / F.col("blocks").cast("decimal(38,0)"))
-        return F.when(at(j + 1) > at(j), 1).otherwise(0).cast("long")
+        return F.when(before_it(j + 1) > before_it(j), 1).otherwise(0).cast("long")
 
     def overlap(j):
         return F.least(F.col("e"), (j + 1) * block_words) - F.greatest(F.col("a"), j * block_words)
 
     one, last = F.floor(F.col("a") / block_words).cast("long"), F.floor((F.col("e") - 1) / block_words).cast("long")
-    part = F.aggregate(F.sequence(one, last), F.lit(0).cast("long"), lambda acc, j: acc + chosen(j) * overlap(j))
-    extra = F.when((F.col("size") > 0) & (F.col("rest") > 0), part).otherwise(F.lit(0).cast("long"))
-    return done.withColumn("taken", F.col("passes") * F.col("size") + extra).select(
-        "doc_id", "source", "size", "source_size", "target", "taken"
-    )
+    # the source's seats in order: whole passes over its blocks, then the chosen ones; each shard takes its quota of them in turn
+    shard_of = lambda seat: F.aggregate("quotas", F.struct(F.lit(0).alias("t"), F.lit(0).cast("long").alias("upto")), lambda a, q: F.struct((a["t"] + F.when(a["upto"] + q <= seat, 1).otherwise(0)).alias("t"), (a["upto"] + q).alias("upto")), lambda a: a["t"])
+    one_pass = lambda p: F.transform(F.sequence(one, last), lambda j: F.struct(shard_of(p * F.col("blocks") + j).alias("shard"), overlap(j).alias("words")))
+    whole = F.when(F.col("passes") > 0, F.flatten(F.transform(F.sequence(F.lit(0).cast("long"), F.col("passes") - 1), one_pass))).otherwise(F.array())
+    rest = F.when(F.col("rest") > 0, F.transform(F.filter(F.sequence(one, last), lambda j: chosen(j) == 1), lambda j: F.struct(shard_of(F.col("passes") * F.col("blocks") + before_it(j)).alias("shard"), overlap(j).alias("words")))).otherwise(F.array())
+    kind = "array<struct<shard:int,words:bigint>>"
+    seats = F.when(F.col("size") > 0, F.concat(whole.cast(kind), rest.cast(kind))).otherwise(F.array().cast(kind))
+    told = done.withColumn("seats_of", seats)
+    words = lambda some: F.aggregate(some, F.lit(0).cast("long"), lambda acc, x: acc + x["words"])
+    shares = F.transform(F.array_sort(F.array_distinct(F.transform("seats_of", lambda x: x["shard"]))), lambda t: F.struct(t.alias("shard"), words(F.filter("seats_of", lambda x: x["shard"] == t)).alias("words")))
+    return told.select("doc_id", "source", "size", "source_size", "target", words(F.col("seats_of")).alias("taken"), shares.alias("shards"))
 
 
 def mixed_documents(docs: DataFrame, seed: int = 17, **options) -> DataFrame:
@@ -138,7 +147,17 @@ def mixed_documents(docs: DataFrame, seed: int = 17, **options) -> DataFrame:
     rows = docs.withColumn("__key", key)
     took = mix_sources(docs.select(key.alias("doc_id"), "text", "source"), seed=seed, **options)
     draw = F.pmod(F.xxhash64(F.lit(seed + 1), "doc_id"), F.lit(1 << 20)) / float(1 << 20)
-    times = F.when(F.col("size") > 0, F.floor(F.col("taken") / F.col("size") + draw)).otherwise(1).cast("int")
-    copies = took.groupBy(F.col("doc_id").alias("__key")).agg(F.max(times).alias("__copies")).where("__copies > 0")
-    again = rows.join(copies, "__key").withColumn("__copy", F.explode(F.sequence(F.lit(1), F.col("__copies"))))
-    return again.drop("__key", "__copies", "__copy")
+    # rows equal in id, text and source share one draw over what they take together, and then the copies among them
+    every = took.groupBy(F.col("doc_id").alias("__key")).agg(F.count(F.lit(1)).alias("__rows"), F.sum("size").alias("__size"), F.sum("taken").alias("__taken"), F.min("doc_id").alias("doc_id"))
+    times = F.when(F.col("__size") > 0, F.floor(F.col("__taken") * F.col("__rows") / F.col("__size") + draw)).otherwise(F.col("__rows")).cast("int")
+    copies = keep_table(every.select("__key", "__rows", times.alias("__copies")), "mix_copies")
+    lone = rows.join(copies.where("__rows = 1 and __copies > 0"), "__key")
+    again = lone.withColumn("__copy", F.explode(F.sequence(F.lit(1), F.col("__copies")))).select(*[F.col(f"`{c}`") for c in docs.columns])
+    several = copies.where("__rows > 1")
+    if several.isEmpty():
+        return again
+    place = F.row_number().over(W.partitionBy("__key").orderBy(F.xxhash64(*[F.col(f"`{c}`") for c in docs.columns])))
+    shared = rows.join(several, "__key").withColumn("__place", place)
+    own = (F.floor(F.col("__copies") / F.col("__rows")) + F.when(F.col("__place") <= F.col("__copies") % F.col("__rows"), 1).otherwise(0)).cast("int")
+    shared = shared.withColumn("__own", own).where("__own > 0").withColumn("__copy", F.explode(F.sequence(F.lit(1), F.col("__own"))))
+    return again.unionByName(shared.select(*[F.col(f"`{c}`") for c in docs.columns]))

@@ -47,7 +47,9 @@ def op7_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op8_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return mixing.mix_sources(read(spark, sf_dir, "documents").select("doc_id", "text", "source")).drop("source")
+    """`shards`: shard:words of the document's part in each shard of the mix, joined."""
+    mixed = mixing.mix_sources(read(spark, sf_dir, "documents").select("doc_id", "text", "source")).drop("source")
+    return mixed.withColumn("shards", F.concat_ws(",", F.transform("shards", lambda x: F.concat_ws(":", x["shard"], x["words"]))))
 
 
 def op9_compact_windows(spark: SparkSession, sf_dir: str) -> DataFrame:

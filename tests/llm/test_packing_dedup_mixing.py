@@ -100,6 +100,14 @@ def test_mixing(which, request):
         taken[r.source] += r.taken
     for s in sizes:
         assert abs(taken[s] - target[s]) <= 3 * mixing.BLOCK_WORDS
+        assert sum(x.words for x in r.shards) == r.taken
+    for quotas in mixing.apportion(mixing.source_targets(docs.sparkSession.createDataFrame(list(sizes.items()), "source string, source_size long")), mixing.BLOCK_WORDS, mixing.SHARDS).collect() if sizes else ():
+        per = defaultdict(int)
+        for r in got:
+            for x in r.shards if r.source == quotas.source else ():
+                per[x.shard] += x.words
+        if sum(quotas.quotas) == quotas.seats:  # full shards; only the line's last block is short
+            assert all(abs(per[t] - q * mixing.BLOCK_WORDS) < 2 * mixing.BLOCK_WORDS for t, q in enumerate(quotas.quotas))
     again = mixing.mix_sources(docs.repartition(2), bucket_rows=50).collect()
     assert sorted(map(str, got)) == sorted(map(str, again))
 
@@ -158,3 +166,19 @@ def test_many_equal_bins_all_merge(spark):
     docs = spark.createDataFrame([(i, "word " * 681) for i in range(300)], "doc_id long, text string").repartition(12)
     got = packing.pack_pieces(docs, tokenizer_file(), fan_in=2).collect()
     assert len({r.sequence_id for r in got}) == -(-300 // (2048 // max(r.length for r in got)))
+
+
+def test_repeated_rows_keep_their_share_of_the_mix(spark):
+    rows = [(1, "a b c d", "s", i) for i in range(6)] + [(i, "w " * 4, "s", 0) for i in range(2, 200)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string, extra long")
+    got = mixing.mixed_documents(docs)
+    assert got.columns == docs.columns and 1.4 * len(rows) <= got.count() <= 1.6 * len(rows)
+    copies = [r.extra for r in got.where("doc_id = 1").collect()]
+    assert 6 <= len(copies) <= 12 and max(copies.count(i) for i in range(6)) - min(copies.count(i) for i in range(6)) <= 1
+
+
+def test_of_equal_rows_one_stays_whole(spark):
+    rows = [(1, "x y", "p"), (1, "x y", "q"), (1, "xy", "r"), (2, "x  y z", None), (2, "x  y z", "t")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    got = exact_dedup.drop_exact_duplicates(docs).collect()
+    assert sorted((r.doc_id, r.text) for r in got) == [(1, "x y"), (2, "x  y z")] and all(tuple(r) in rows for r in got)
