@@ -1,8 +1,9 @@
 """Quality rules: base counts and robust multivariate outliers per language and source, in DataFrame functions only.
 
 Base counts decide first.  Then each (lang, source) group gets a minimum-covariance-determinant estimate of
-transformed statistics: from a median and MAD start, concentration steps re-estimate mean and covariance on
-the three quarters of rows nearest so far.  A row whose squared Mahalanobis distance (rescaled so that the
+transformed statistics.  From three starts (median with MAD, median with the covariance of spatial signs, plain mean and
+covariance) concentration steps re-estimate mean and covariance on the three quarters of rows nearest so far, each
+until its determinant falls no more; the start that ends at the least determinant gives the estimate.  A row whose squared Mahalanobis distance (rescaled so that the
 group's median is the chi-square median) passes `cutoff` is rejected.  A group of under `least` rows uses its
 language's estimate, a language of under `least` rows the estimate of all rows.
 
@@ -22,7 +23,11 @@ from .common import SPACE, drop_table, keep_table, small
 
 CUTOFF = 120.0
 KEEP_SHARE = 0.75
-STEPS = 3
+STARTS = 3
+#: A start is settled when a step lowers the log determinant by less.
+SETTLED = 1e-3
+#: Steps after which an unsettled start is an error; a settled one takes some ten.
+STEPS = 100
 LEAST_ROWS = 100
 DIMS = 5
 #: Median of a chi-square variable of 5 degrees of freedom.
@@ -78,14 +83,17 @@ def transformed() -> list[Column]:
     ]
 
 
-def _cholesky(cov: dict[tuple[int, int], Column]) -> list[tuple[str, Column]]:
-    """Named columns of the lower factor, each from those before it."""
-    out = []
-    for i in range(DIMS):
-        for j in range(i + 1):
-            rest = reduce(lambda a, k: a - F.col(f"l{i}{k}") * F.col(f"l{j}{k}"), range(j), cov[i, j])
-            out.append((f"l{i}{j}", F.sqrt(F.greatest(rest, F.lit(FLOOR[i]))) if i == j else rest / F.col(f"l{j}{j}")))
-    return out
+_PAIRS = [(i, j) for i in range(DIMS) for j in range(i + 1)]
+_FIT = [*[f"m{i}" for i in range(DIMS)], *[f"l{i}{j}" for i, j in _PAIRS], "logdet"]
+
+
+def _fitted(rows: DataFrame, cov: dict[tuple[int, int], Column], *keys: str) -> DataFrame:
+    """`rows` (keys, m*) with the lower Cholesky factor of `cov`, each column from those before it, and log determinant."""
+    for i, j in _PAIRS:
+        rest = reduce(lambda a, k: a - F.col(f"l{i}{k}") * F.col(f"l{j}{k}"), range(j), cov[i, j])
+        rows = rows.withColumn(f"l{i}{j}", F.sqrt(F.greatest(rest, F.lit(FLOOR[i]))) if i == j else rest / F.col(f"l{j}{j}"))
+    logdet = reduce(lambda a, i: a + 2 * F.log(F.col(f"l{i}{i}")), range(DIMS), F.lit(0.0))
+    return rows.withColumn("logdet", logdet).select(*keys, *_FIT)
 
 
 def _distance() -> Column:
@@ -96,24 +104,57 @@ def _distance() -> Column:
     return reduce(lambda a, b: a + b, [v * v for v in z])
 
 
-def robust_estimates(stats: DataFrame, steps: int = STEPS, share: float = KEEP_SHARE) -> DataFrame:
-    """One row a group `g` of `stats` (g, x0..x4): means m*, Cholesky factor l*, and scale of the distances."""
-    med = stats.groupBy("g").agg(*[F.percentile_approx(f"x{i}", 0.5, 1000).alias(f"m{i}") for i in range(DIMS)])
-    med = keep_table(med, "mcd_median")
+def _moments() -> list[Column]:
+    return [*[F.avg(f"x{i}").alias(f"m{i}") for i in range(DIMS)], *[F.covar_pop(f"x{i}", f"x{j}").alias(f"c{i}{j}") for i, j in _PAIRS]]
+
+
+def starting_estimates(stats: DataFrame) -> DataFrame:
+    """(g, start, m*, l*, logdet): a start each from the MAD, the spatial signs and the plain moments."""
+    med = keep_table(stats.groupBy("g").agg(*[F.percentile_approx(f"x{i}", 0.5, 1000).alias(f"m{i}") for i in range(DIMS)]), "mcd_median")
     off = stats.join(small(med, GROUP_ROWS), "g")
-    mad = off.groupBy("g").agg(*[F.first(f"m{i}").alias(f"m{i}") for i in range(DIMS)], *[F.percentile_approx(F.abs(F.col(f"x{i}") - F.col(f"m{i}")), 0.5, 1000).alias(f"s{i}") for i in range(DIMS)])
-    cov = {(i, j): (F.pow(F.col(f"s{i}") * 1.4826, 2) if i == j else F.lit(0.0)) for i in range(DIMS) for j in range(i + 1)}
-    now = keep_table(reduce(lambda d, c: d.withColumn(*c), _cholesky(cov), mad).drop(*[f"s{i}" for i in range(DIMS)]), "mcd_0")
-    for step in range(1, steps + 1):
-        near = stats.join(small(now, GROUP_ROWS), "g").withColumn("d", _distance())
-        bound = keep_table(near.groupBy("g").agg(F.percentile_approx("d", share, 1000).alias("bound")), f"mcd_bound_{step}")
-        core = near.join(small(bound, GROUP_ROWS), "g").where("d <= bound")
-        sums = core.groupBy("g").agg(*[F.avg(f"x{i}").alias(f"m{i}") for i in range(DIMS)], *[F.covar_pop(f"x{i}", f"x{j}").alias(f"c{i}{j}") for i in range(DIMS) for j in range(i + 1)])
-        cov = {(i, j): F.col(f"c{i}{j}") + (F.lit(FLOOR[i]) if i == j else F.lit(0.0)) for i in range(DIMS) for j in range(i + 1)}
-        now = keep_table(reduce(lambda d, c: d.withColumn(*c), _cholesky(cov), sums).drop(*[f"c{i}{j}" for i in range(DIMS) for j in range(i + 1)]), f"mcd_{step}")
-    last = stats.join(small(now, GROUP_ROWS), "g").withColumn("d", _distance())
+    mad = off.groupBy("g").agg(*[F.first(f"m{i}").alias(f"m{i}") for i in range(DIMS)], *[(1.4826 * F.percentile_approx(F.abs(F.col(f"x{i}") - F.col(f"m{i}")), 0.5, 1000)).alias(f"s{i}") for i in range(DIMS)])
+    mad = keep_table(mad, "mcd_mad")
+    wide = off.join(small(mad.select("g", *[f"s{i}" for i in range(DIMS)]), GROUP_ROWS), "g")
+    z = [(F.col(f"x{i}") - F.col(f"m{i}")) / F.greatest(f"s{i}", F.lit(FLOOR[i] ** 0.5)) for i in range(DIMS)]
+    norm = F.greatest(F.sqrt(reduce(lambda a, b: a + b, [v * v for v in z])), F.lit(1e-9))
+    signs = wide.groupBy("g").agg(*[F.avg(z[i] * z[j] / (norm * norm)).alias(f"c{i}{j}") for i, j in _PAIRS])
+    floor = lambda i, j: F.lit(FLOOR[i] if i == j else 0.0)
+    scale = lambda i: F.greatest(f"s{i}", F.lit(FLOOR[i] ** 0.5))
+    one = _fitted(mad, {(i, j): F.pow(f"s{i}", 2) if i == j else F.lit(0.0) for i, j in _PAIRS}, "g")
+    two = _fitted(mad.join(signs, "g"), {(i, j): DIMS * F.col(f"c{i}{j}") * scale(i) * scale(j) + floor(i, j) for i, j in _PAIRS}, "g")
+    three = _fitted(stats.groupBy("g").agg(*_moments()), {(i, j): F.col(f"c{i}{j}") + floor(i, j) for i, j in _PAIRS}, "g")
+    starts = [x.withColumn("start", F.lit(n)) for n, x in enumerate((one, two, three))]
+    return reduce(lambda a, b: a.unionByName(b), starts)
+
+
+def robust_estimates(stats: DataFrame, share: float = KEEP_SHARE, steps: int = STEPS) -> DataFrame:
+    """One row a group `g` of `stats` (g, x0..x4): means m*, Cholesky factor l*, logdet and scale of the distances."""
+    # a start's own determinant is of all rows: the first step always counts
+    now = keep_table(starting_estimates(stats).withColumn("logdet", F.lit(float("inf"))), "mcd_start")
+    settled: list[DataFrame] = []
+    for _ in range(steps):
+        if now.isEmpty():
+            break
+        near = stats.join(small(now.drop("logdet"), GROUP_ROWS), "g").withColumn("d", _distance())
+        bound = keep_table(near.groupBy("g", "start").agg(F.percentile_approx("d", share, 1000).alias("bound")), "mcd_bound")
+        core = near.join(small(bound, GROUP_ROWS), ["g", "start"]).where("d <= bound")
+        cov = {(i, j): F.col(f"c{i}{j}") + F.lit(FLOOR[i] if i == j else 0.0) for i, j in _PAIRS}
+        new = _fitted(core.groupBy("g", "start").agg(*_moments()), cov, "g", "start")
+        both = keep_table(new.join(now.select("g", "start", F.struct(*_FIT).alias("old")), ["g", "start"]), "mcd_step")
+        falls = F.col("logdet") < F.col("old.logdet") - SETTLED
+        settled.append(both.where(~falls).select("g", "start", "old.*"))
+        now = both.where(falls).drop("old")
+    else:
+        if not now.isEmpty():
+            raise RuntimeError(f"the concentration steps did not settle in {steps}")
+    if not settled:
+        settled = [now]
+    every = reduce(lambda a, b: a.unionByName(b), settled)
+    best = every.groupBy("g").agg(F.min_by(F.struct(*_FIT), F.struct("logdet", "start")).alias("fit")).select("g", "fit.*")
+    best = keep_table(best, "mcd_best")
+    last = stats.join(small(best, GROUP_ROWS), "g").withColumn("d", _distance())
     scale = last.groupBy("g").agg((F.percentile_approx("d", 0.5, 1000) / CHI_MEDIAN).alias("scale"))
-    return keep_table(now.join(scale, "g").withColumn("scale", F.greatest("scale", F.lit(1.0))), "mcd")
+    return keep_table(best.join(scale, "g").withColumn("scale", F.greatest("scale", F.lit(1.0))), "mcd")
 
 
 def quality_rules(docs: DataFrame, cutoff: float = CUTOFF, least: int = LEAST_ROWS) -> DataFrame:
@@ -126,6 +167,7 @@ def quality_rules(docs: DataFrame, cutoff: float = CUTOFF, least: int = LEAST_RO
     named = keep_table(sizes.join(langs, F.col("lang").eqNullSafe(F.col("l2"))).select(F.col("lang").alias("l3"), F.col("source").alias("s3"), group.alias("g")), "groups")
     keys = base.join(small(named, GROUP_ROWS), F.col("lang").eqNullSafe(F.col("l3")) & F.col("source").eqNullSafe(F.col("s3"))).drop("l3", "s3")
     stats = keys.select("*", *[x.alias(f"x{i}") for i, x in enumerate(transformed())])
+    stats = keep_table(stats, "statistics")
     fits = robust_estimates(stats.where("not base_failed").select("g", *[f"x{i}" for i in range(DIMS)]))
     far = stats.join(small(fits, GROUP_ROWS), "g", "left").withColumn("distance", _distance() / F.col("scale"))
     return far.select(

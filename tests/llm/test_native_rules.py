@@ -65,3 +65,28 @@ def test_redaction(leaks):
     some = leaks.where("doc_id in (2, 5)")
     out = {r.doc_id: r.text for r in secrets.redact(some, secrets.scan_secrets(some)).collect()}
     assert "hunter22hunter" not in out[2] and "[secret]" in out[2]
+
+
+def test_least_determinant_against_all_subsets(spark):
+    """The estimate's determinant is the least over all subsets of three quarters, and outliers don't move it."""
+    from itertools import combinations
+
+    import numpy as np
+
+    rng = np.random.default_rng(21)
+    rows = []
+    for g in range(3):
+        x = rng.normal(size=(12, 5)) @ rng.normal(size=(5, 5)) * 0.5
+        x[[1, 5, 8]] += rng.normal(size=5) * 12
+        rows += [(f"g{g}", *map(float, r)) for r in x]
+    rows += [("alone", 1.0, 2.0, 3.0, 4.0, 5.0)]
+    stats = spark.createDataFrame(rows, "g string, x0 double, x1 double, x2 double, x3 double, x4 double")
+    got = {r.g: r for r in quality_rules.robust_estimates(stats).collect()}
+    starts = {(r.g, r.start) for r in quality_rules.starting_estimates(stats).collect()}
+    assert len(starts) == quality_rules.STARTS * 4 and set(got) == {"g0", "g1", "g2", "alone"}
+    for g in ("g0", "g1", "g2"):
+        x = np.array([r[1:] for r in rows if r[0] == g])
+        each = [x[list(c)] for c in combinations(range(12), 9)]
+        dets = [np.linalg.slogdet(np.cov(c.T, bias=True) + np.diag(quality_rules.FLOOR))[1] for c in each]
+        assert abs(got[g].logdet - min(dets)) < 1e-6
+        assert np.allclose([got[g][f"m{i}"] for i in range(5)], each[int(np.argmin(dets))].mean(0))
