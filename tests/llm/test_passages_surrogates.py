@@ -196,3 +196,46 @@ def test_surrogates_of_odd_rows(which, request):
     out = surrogates.replace_entities(docs)
     assert out.columns[: len(docs.columns)] == docs.columns and out.count() == docs.count()
     assert sorted(map(str, (r.text for r in out.collect()))) == sorted(map(str, (r.text for r in docs.collect())))
+
+
+def test_every_initial_changes_and_stays_distinct(spark):
+    letters = [chr(c) for c in range(65, 91)]
+    docs = spark.createDataFrame([(i, f"said Mr {c} today") for i, c in enumerate(letters)], "doc_id long, text string")
+    new = {r.doc_id: r.text for r in surrogates.replace_entities(docs).collect()}
+    assert len(set(new.values())) == 26 and all(new[i] != f"said Mr {c} today" for i, c in enumerate(letters))
+
+
+def test_people_keep_gender_and_coreference(spark):
+    texts = [
+        "Mr John Smith wrote. John Smith, or Smith, has john.smith@firm.example.com now.", "Later Mr. Smith met Mrs Priya Patel; Priya Patel left.", "Susan Patel came.",
+        "Mr 李明 was there.", None, "",
+    ]
+    docs = spark.createDataFrame([(i, t, "mine") for i, t in enumerate(texts)], "doc_id long, text string, kinds string")
+    out = surrogates.replace_entities(docs)
+    assert out.columns == ["doc_id", "text", "kinds", "n_entities", "kinds_", "spans"]
+    got = {r.doc_id: r for r in out.collect()}
+    assert all(r.kinds == "mine" for r in got.values()) and got[4].text is None and got[5].text == ""
+    m = re.fullmatch(r"Mr (\w+) (\w+) wrote. (\w+) (\w+), or (\w+), has (\w+)\.(\w+)@(\w+\.\w+)\.com now.", got[0].text)
+    given, smith = m[1], m[2]
+    assert given in surrogates.MALE_NAMES and given != "John" and smith != "Smith"
+    assert (m[3], m[4], m[5], m[6], m[7]) == (given, smith, smith, given.lower(), smith.lower())
+    m = re.fullmatch(r"Later Mr\. (\w+) met Mrs (\w+) (\w+); (\w+) (\w+) left\.", got[1].text)
+    assert m[1] == smith and m[2] == m[4] != "Priya" and m[2].endswith("a") and m[3] == m[5] != "Patel"
+    assert got[2].text.split()[0] in surrogates.FEMALE_NAMES and got[2].text.split()[1] == m[3]
+    one = re.fullmatch(r"Mr (\w+) was there\.", got[3].text)[1]
+    assert one != "李明" and all("\u4e00" <= c <= "\u9fff" for c in one)
+
+
+def test_against_the_operator_row_by_row(documents):
+    """The query's rows are the plain replacement of each text's spans, one after another."""
+    turns = surrogates.redrawn(documents, "k")
+    old = {r.doc_id: r.text for r in documents.collect()}
+    for r in surrogates.replace_entities(documents, "k").collect():
+        text = old[r.doc_id]
+        names = [text[int(a) : int(e)] for k, a, e in (x.split(":") for x in r.spans.split(",") if x) if k == "name"]
+        for k, a, e in reversed([x.split(":") for x in r.spans.split(",") if x]):
+            v = text[int(a) : int(e)]
+            new = surrogates.surrogate(k, v, "k", turns.get((k, surrogates.canonical(k, v)), 0), turns, surrogates.genders_in(names))
+            assert new != v
+            text = text[: int(a)] + new + text[int(e) :]
+        assert text == r.text
