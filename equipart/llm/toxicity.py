@@ -2,7 +2,8 @@
 
 A character language model (interpolated trigrams over UTF-8 bytes) is counted over the whole corpus.  Words
 that look disguised become lattices: a look-alike sign may stand for letters or for itself, a run of a letter
-for one or two, a separator or a space between single letters for nothing; Viterbi decoding finds the reading that the model likes
+for one or two, a sign at an edge also for nothing, a separator for nothing, a space between single letters for nothing or for
+the end of a word; Viterbi decoding finds the reading that the model likes
 best.  The restored words are then scored: a lexicon of words and word beginnings with their shrunk posterior
 of toxicity, learned from the labelled training rows; the log-odds of a text's distinct words add up.
 
@@ -35,6 +36,8 @@ DOUBT = 2.5
 # Signs that look like letters.
 LOOK = {"0": "o", "1": "il", "3": "e", "4": "a", "5": "s", "6": "g", "7": "t", "8": "b", "9": "g", "@": "a", "$": "s", "!": "i", "|": "il", "+": "t", "(": "c", "*": "aeiou"}
 SEPARATORS = "._-~*/"
+#: Cost in nats of a new word among spaced letters.
+BETWEEN = 2.0
 CLASSES = 155  # 0: end of a word, 1-26: letters, then the bytes from 128
 
 _CLASS = np.zeros(256, np.int64)
@@ -96,7 +99,7 @@ class CharModel:
                     for byte in text.encode():
                         k = int(_CLASS[byte])
                         q -= float(self.table[x, y, k]) / 12
-                        x, y = y, k
+                        x, y = (y, k) if byte != 32 else (0, 0)
                     if (x, y) not in new or new[x, y][0] < q:
                         new[x, y] = (q, out + text)
             beam = new
@@ -116,8 +119,14 @@ def lattice(token: str) -> list[list[tuple[str, float]]]:
         if c.isalpha():
             out.append([(c, 0.0), (c * 2, 0.5)] if j - i > 2 else [(c * (j - i), 0.0)])
             i = j
+        elif c == " ":
+            out.append([("", 0.0), (" ", BETWEEN)])  # spaced letters may be several words
+            i += 1
         elif split and c in SEPARATORS:
             i += 1
+        elif c in LOOK and not c.isdigit() and (i == 0 or j == len(token)):
+            out.append([(x, 1.0) for x in LOOK[c]] + [("", 1.0)])  # a sign at an edge may be a letter or nothing
+            i = j
         elif c in LOOK:
             out.append([(x, 1.0) for x in LOOK[c]] + ([(c, 4.0)] if not c.isdigit() else [(c, 6.0)]))
             i += 1
@@ -160,8 +169,15 @@ def restored_words(raw: np.ndarray, offsets: np.ndarray, model: CharModel, known
     odd = (n_letters >= 1) & (inside(signs, s, e) > 0) & (e - s >= 3)
     odd |= inside(runs, np.minimum(s + 2, e), e) > 0
     odd |= (inside(parts, s, e) >= 2) & (n_letters >= 3) & (inside(parts, s, e) >= n_letters - 2)
+    # signs at the edges that may be letters; a mark of exclamation at the end is one
+    s2, e2 = s.copy(), e.copy()
+    if len(s):
+        front, back = low[np.maximum(s - 1, 0)], low[np.minimum(e, len(low) - 1)]
+        s2 -= (s > starts) & (n_letters >= 2) & _SIGN[front] & ~_DIGIT[front]
+        e2 += (e < ends) & (n_letters >= 2) & _SIGN[back] & ~_DIGIT[back] & (back != 33)
+    odd |= (s2 < s) | (e2 > e)
     # spacing: three or more words of one letter or sign in a row
-    one = (e - s == 1) & (_LETTER[low[np.minimum(s, max(len(low) - 1, 0))]] | _SIGN[low[np.minimum(s, max(len(low) - 1, 0))]]) if len(s) else np.zeros(0, bool)
+    one = (ends - starts == 1) & (_LETTER[low[starts]] | _SIGN[low[starts]]) if len(s) else np.zeros(0, bool)
     begin = one.copy()
     begin[1:] &= ~one[:-1] | (row[1:] != row[:-1])
     heads = np.flatnonzero(begin)
@@ -172,10 +188,10 @@ def restored_words(raw: np.ndarray, offsets: np.ndarray, model: CharModel, known
         while z < len(one) and one[z] and row[z] == row[k]:
             z += 1
         if z - k >= 3:
-            texts.append("".join(chr(low[s[x]]) for x in range(k, z)))
+            texts.append(" ".join(chr(low[starts[x]]) for x in range(k, z)))
             where.append(k)
     for k in np.flatnonzero(odd).tolist():
-        texts.append(low[s[k] : e[k]].tobytes().decode("utf-8", "replace"))
+        texts.append(low[s2[k] : e2[k]].tobytes().decode("utf-8", "replace"))
         where.append(k)
     fresh = [t for t in dict.fromkeys(texts) if t not in known]
     if len(known) > 300_000:
@@ -186,7 +202,8 @@ def restored_words(raw: np.ndarray, offsets: np.ndarray, model: CharModel, known
     feats = [span_hash(low, s, e), *(np.where(e - s >= p, span_hash(low, s, np.minimum(s + p, e)) ^ np.uint64(p), np.uint64(0)) for p in PREFIXES)]
     before = np.concatenate([np.zeros(min(1, len(s)), np.uint64), feats[0][:-1]])
     if texts:
-        new = [known[t].encode() for t in texts]
+        new = [(w.encode(), k) for t, k in zip(texts, where) for w in known[t].split(" ") if w]
+        new, where = [w for w, _ in new], [k for _, k in new]
         data = np.frombuffer(b"".join(new), np.uint8)
         b = np.cumsum([len(x) for x in new])
         a = b - np.array([len(x) for x in new])

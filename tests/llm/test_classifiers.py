@@ -62,13 +62,27 @@ def test_spaced_letters_are_joined(model):
     known = {}
     raw = np.frombuffer(b"you s t u p i d thing", np.uint8)
     toxicity.restored_words(raw, np.array([0, len(raw)]), model, known)
-    assert known == {"stupid": "stupid"}
+    assert known == {"s t u p i d": "stupid"}
+
+
+@pytest.mark.parametrize("text,words", [("you $tupid thing", "stupid"), ("an !diot here", "idiot"), ("(lown", "clown"), ("are a s t u p i d one", "a stupid"), ("$ t u p i d", "stupid"), ("the $ o s t u p i d", None), ("moro+ said", None)])
+def test_signs_at_edges_and_words_among_spaced_letters(model, text, words):
+    known = {}
+    raw = np.frombuffer(text.encode(), np.uint8)
+    feats, row, before = toxicity.restored_words(raw, np.array([0, len(raw)]), model, known)
+    assert len(feats) == len(row) == len(before) and len(known) == 1
+    if words:
+        assert list(known.values()) == [words]
+    hashes = set(feats[:, 0].tolist())
+    for w in (words or "").split():
+        data = np.frombuffer(w.encode(), np.uint8)
+        assert int(toxicity.span_hash(data, np.array([0]), np.array([len(data)]))[0]) in hashes
 
 
 def test_disguise_is_scored_like_the_word(spark):
     plain = spark.read.parquet(f"{SMALL}/documents.parquet")
     rows = [(i, f"the w{i}x {w} of y{i}z {v} thing") for i, (w, v) in enumerate([("idiot", "moron"), ("nice", "good")] * 30)]
-    docs = spark.createDataFrame([*rows, (1000, "some 1d1ot and a m0ron"), (1001, "some nice and a good"), (1002, None)], "doc_id long, text string")
+    docs = spark.createDataFrame([*rows, (1000, "some 1d1ot and a m0ron"), (1001, "some nice and a good"), (1002, None), (1003, "the mor0n and an !diot"), (1004, "a i d i o t and m o r o n")], "doc_id long, text string")
     labels = spark.createDataFrame([(i, int(i % 2 == 0)) for i in range(60)], "doc_id long, toxic int")
     got = {r.doc_id: r.predicted for r in toxicity.classify(docs, labels, F.lit(False)).collect()}
-    assert (got[1000], got[1001], got[1002]) == (1, 0, 0) and plain is not None
+    assert (got[1000], got[1001], got[1002], got[1003], got[1004]) == (1, 0, 0, 1, 1) and plain is not None
