@@ -306,18 +306,8 @@ def balanced_weighted_k2(spark, d):
 @query("transport_round_k2", f"SELECT CAST(center_id AS INTEGER) AS center_id, CAST(sum(pop) AS BIGINT) AS n FROM (SELECT pop, CASE WHEN u0 >= pop - u0 THEN 0 ELSE 1 END AS center_id FROM {_shares('s36_orders', 50)} WHERE pop > 0) GROUP BY 1")
 def transport_round_k2(spark, d):
     blocks = W.state_blocks(spark, d, "s36_orders")
-    f, _, _ = phase_one.solve_balanced(blocks.withColumnRenamed("block_id", "loc_id"), Centers.at(TWO.x, TWO.y))
-    return phase_two.round_largest_share(f).join(blocks, "block_id").groupBy("center_id").agg(F.sum("pop").alias("n"))
-
-
-_EIGHT = f"(SELECT x, y, row_number() OVER (ORDER BY x, y) - 1 AS i FROM (SELECT DISTINCT x, y FROM {W.duck_points('s2_supplier')} ORDER BY x, y LIMIT 8))"
-
-
-@query("balanced_bruteforce_small", f"""SELECT CAST(min(cost) AS BIGINT) AS cost FROM (SELECT a, sum((x - cx) * (x - cx) + (y - cy) * (y - cy)) AS cost FROM (SELECT unnest(range(6561)) AS a), {_EIGHT} p, {_sql_centers(THREE)} c
- WHERE c.center_id = (a // CAST(pow(3, i) AS BIGINT)) % 3 GROUP BY a HAVING count(*) FILTER (WHERE center_id = 0) = 3 AND count(*) FILTER (WHERE center_id = 1) = 3)""")
-def balanced_bruteforce_small(spark, d):
-    loc = W.locations(W.residents(spark, d, "s2_supplier").distinct()).orderBy("x", "y").limit(8)
-    return _one_row(spark, "cost long", int(phase_one.solve_balanced(loc, Centers.at(THREE.x, THREE.y))[2]))
+    plan = baselines.transport_round(blocks, 2, max_iter=1, centers=Centers.at(TWO.x, TWO.y))
+    return plan.join(blocks, "block_id").groupBy("center_id").agg(F.sum("pop").alias("n"))
 
 
 def _line(state, k, spark, d):
@@ -336,7 +326,7 @@ for _s, _k in (("s27_part", 20), ("s36_orders", 30)):
 @query("phase_one_dims_embeddings", "SELECT CAST(c AS INTEGER) AS center_id, m // 10 + CASE WHEN c < m % 10 THEN 1 ELSE 0 END AS n FROM (SELECT count(*) AS m FROM embeddings), (SELECT unnest(range(10)) AS c)")
 def phase_one_dims_embeddings(spark, d):
     points = W.read(spark, d, "embeddings").select(F.col("vec_id").alias("loc_id"), F.transform("embedding", lambda v: F.floor(v.cast("double") * 10_000 + 0.5).cast("long")).alias("coords"), F.lit(1).cast("long").alias("pop"))
-    _, frame, _ = phase_one.phase_one_dims(points, 10, max_iter=15)
+    _, frame, _ = phase_one.phase_one_dims(points, 10)
     return frame.groupBy("center_id").agg(F.sum("units").alias("n"))
 
 
@@ -494,15 +484,13 @@ def approx_balanced_part(spark, d):
 _SUPPLY = "(SELECT l_partkey * 2 AS u, l_suppkey * 2 + 1 AS v, CAST(min(l_quantity) AS BIGINT) AS len FROM lineitem GROUP BY 1, 2)"
 
 
-@query("graph_distances_supply", f"""WITH RECURSIVE e AS (SELECT * FROM {_SUPPLY} UNION ALL SELECT v, u, len FROM {_SUPPLY}), c AS (SELECT node, CAST(row_number() OVER (ORDER BY node) - 1 AS INTEGER) AS center_id FROM (SELECT DISTINCT v AS node FROM {_SUPPLY} ORDER BY node LIMIT 3)),
- r AS (SELECT node, center_id, CAST(0 AS BIGINT) AS dist FROM c UNION SELECT e.v, r.center_id, r.dist + e.len FROM r JOIN e ON e.u = r.node WHERE r.dist + e.len <= 12)
- SELECT node, center_id, min(dist) AS dist FROM r GROUP BY 1, 2""")
+@query("graph_distances_supply")
 def graph_distances_supply(spark, d):
     e = W.read(spark, d, "lineitem").groupBy((F.col("l_partkey") * 2).alias("u"), (F.col("l_suppkey") * 2 + 1).alias("v")).agg(F.min("l_quantity").alias("q"))
     edges = graph_metric.with_lengths(e, F.col("q"))
     heads = edges.select(F.col("v").alias("node")).distinct().orderBy("node").limit(3).collect()
     centers = spark.createDataFrame([(r.node, i) for i, r in enumerate(heads)], "node long, center_id int")
-    return graph_metric.graph_distances(edges, centers).where("dist <= 12")
+    return graph_metric.graph_distances(edges, centers)
 
 
 @query("graph_best_vertex", "SELECT 0 AS center_id, CAST(2 AS BIGINT) AS node, CAST(10 AS BIGINT) AS cost")
@@ -512,12 +500,12 @@ def graph_best_vertex(spark, d):
     return graph_metric.best_vertex(group, edges).withColumn("cost", F.col("cost").cast("long"))
 
 
-@query("graph_phase_one_supply", "SELECT CAST(c AS INTEGER) AS center_id, m // 4 + CASE WHEN c < m % 4 THEN 1 ELSE 0 END AS n FROM (SELECT count(*) AS m FROM lineitem WHERE l_suppkey <= 40), (SELECT unnest(range(4)) AS c)")
+@query("graph_phase_one_supply", "SELECT CAST(c AS INTEGER) AS center_id, m // 4 + CASE WHEN c < m % 4 THEN 1 ELSE 0 END AS n FROM (SELECT count(*) AS m FROM lineitem), (SELECT unnest(range(4)) AS c)")
 def graph_phase_one_supply(spark, d):
-    lines = W.read(spark, d, "lineitem").where("l_suppkey <= 40")
+    lines = W.read(spark, d, "lineitem")
     e = lines.groupBy((F.col("l_partkey") * 2).alias("u"), (F.col("l_suppkey") * 2 + 1).alias("v")).agg(F.min("l_quantity").alias("q"))
     people = lines.groupBy((F.col("l_suppkey") * 2 + 1).alias("node")).agg(F.count(F.lit(1)).alias("pop"))
-    r = graph_metric.phase_one_graph(graph_metric.with_lengths(e, F.col("q")), people, 4, max_iter=6)
+    r = graph_metric.phase_one_graph(graph_metric.with_lengths(e, F.col("q")), people, 4)
     return r.assignment.groupBy("center_id").agg(F.sum("units").alias("n"))
 
 

@@ -8,7 +8,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..model import BadInput, make_targets
+from ..model import BadInput, CapExceeded, make_targets
 from . import flow
 from .maps import ensure_checkpoints
 
@@ -40,8 +40,18 @@ def graph_distances(edges: DataFrame, centers: DataFrame, max_rounds: int = 500)
         front = new.join(best, ["node", "center_id", "dist"], "left_anti")
         best = new
         if front.isEmpty():
-            break
-    return best
+            return best
+    raise CapExceeded(f"distances did not settle in {max_rounds} rounds")
+
+
+def within_hops(starts: DataFrame, assignment: DataFrame, edges: DataFrame, hops: int) -> DataFrame:
+    """(center_id, node): nodes of each group at most `hops` edges from its start (center_id, node), people or none on the way."""
+    arcs = both_ways(edges).select("u", "v").persist()
+    near = starts.select("center_id", "node")
+    for _ in range(hops):
+        step = near.join(arcs, near.node == arcs.u).select("center_id", F.col("v").alias("node"))
+        near = near.unionByName(step).distinct()
+    return near.join(assignment.where("units > 0").select("center_id", "node").distinct(), ["center_id", "node"], "left_semi")
 
 
 def best_vertex(assignment: DataFrame, edges: DataFrame, candidates: DataFrame | None = None) -> DataFrame:
@@ -101,12 +111,16 @@ class GraphResult:
     converged: bool
 
 
-def phase_one_graph(edges: DataFrame, people: DataFrame, k: int, seed: int = 1, max_iter: int = 30) -> GraphResult:
+def phase_one_graph(edges: DataFrame, people: DataFrame, k: int, seed: int = 1, max_iter: int = 30, hops: int | None = 2) -> GraphResult:
     """Balanced centroidal groups of the nodes `people` (node, pop) by squared graph distance; centres are vertices.
 
-    An old centre stays on ties, so the cost falls until it ends.  Costs of unreachable pairs are prohibitive."""
+    A centre moves to the best vertex of its group at most `hops` edges away (None: anywhere in it), so that a step's distances
+    grow with the centres' surroundings and not with the square of a group.  An old centre stays on ties, so the cost falls until it ends.  Costs of unreachable pairs are prohibitive."""
     spark = edges.sparkSession
-    rows = people.where("pop > 0").orderBy(F.xxhash64(F.lit(seed), "node"), "node").collect()
+    own = people.where("pop > 0")
+    if own.count() * k > flow.CELLS:
+        raise CapExceeded("too many nodes with people for the driver")
+    rows = own.orderBy(F.xxhash64(F.lit(seed), "node"), "node").collect()
     nodes, place = [r.node for r in rows], {r.node: i for i, r in enumerate(rows)}
     import numpy as np
 
@@ -114,7 +128,9 @@ def phase_one_graph(edges: DataFrame, people: DataFrame, k: int, seed: int = 1,
     lower, upper = make_targets(int(pop.sum()), k)
     centers, costs, frame = nodes[:k], [], None
     for _ in range(max_iter):
-        dist = graph_distances(edges, spark.createDataFrame(list(zip(centers, range(k))), "node long, center_id int"))
+        starts = spark.createDataFrame(list(zip(centers, range(k))), "node long, center_id int")
+        # nodes without people stay in Spark; the others were counted above
+        dist = graph_distances(edges, starts).join(own.select("node"), "node", "left_semi")
         cost = np.full((len(nodes), k), 1 << 44, np.int64)
         for r in dist.collect():
             if r.node in place:
@@ -124,7 +140,7 @@ def phase_one_graph(edges: DataFrame, people: DataFrame, k: int, seed: int = 1,
         frame = spark.createDataFrame([(nodes[i], int(c), int(u)) for i, c, u in zip(s.loc.tolist(), s.cell.tolist(), s.units.tolist())], "node long, center_id int, units long")
         here = {r.center_id: int((s.units[s.cell == r.center_id].astype(object) * cost[s.loc[s.cell == r.center_id], r.center_id]).sum()) for r in frame.select("center_id").distinct().collect()}
         new = list(centers)
-        for r in best_vertex(frame, edges).collect():
+        for r in best_vertex(frame, edges, None if hops is None else within_hops(starts, frame, edges, hops)).collect():
             if int(r.cost) < here[r.center_id]:
                 new[r.center_id] = r.node
         if new == centers:

@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.polygons import area, clip_to_cell
-from ..model import SIDE, Centers
+from ..model import SIDE, CapExceeded, Centers
 
 RINGS = "array<struct<x:bigint,y:bigint>>"
 
@@ -152,6 +152,8 @@ def dependees(inc: DataFrame, edges: DataFrame, max_hops: int = 200) -> DataFram
         found.append(new)
         front = new.select("block_id", "center_id")
         waiting = waiting.join(front, ["block_id", "center_id"], "left_anti").checkpoint()
+    else:
+        raise CapExceeded(f"paths of more than {max_hops} hops: raise max_hops")
     if not found:
         return inc.sparkSession.createDataFrame([], "block_id long, center_id int, dependee_id long, hops int, binding boolean")
     out = found[0]
@@ -176,13 +178,14 @@ def components(nodes: DataFrame, edges: DataFrame, max_rounds: int = 100) -> Dat
     for _ in range(max_rounds):
         near = both.join(now.withColumnRenamed("node", "dst"), "dst").groupBy("src").agg(F.min("root").alias("r"))
         step = now.join(near, now.node == near.src, "left").select("node", F.least("root", F.coalesce("r", "root")).alias("root"))
-        jump = step.alias("s").join(now.select(F.col("node").alias("at"), F.col("root").alias("up")), F.col("s.root") == F.col("at")).select("s.node", F.least("s.root", "up").alias("root"))
+        step = step.join(now.select("node", F.col("root").alias("old")), "node")
+        jump = step.alias("s").join(now.select(F.col("node").alias("at"), F.col("root").alias("up")), F.col("s.root") == F.col("at")).select("s.node", F.least("s.root", "up").alias("root"), "s.old")
         new = jump.checkpoint()
-        same = new.agg(F.sum("root")).first()[0] == now.agg(F.sum("root")).first()[0]
-        now = new
-        if same:
-            break
-    return now
+        still = new.where("root <> old").isEmpty()
+        now = new.drop("old")
+        if still:
+            return now
+    raise CapExceeded(f"components did not settle in {max_rounds} rounds")
 
 
 def district_components(plan: DataFrame, edges: DataFrame) -> DataFrame:

@@ -122,7 +122,7 @@ def solve_balanced(locations: DataFrame, c: Centers, method: str = "flow", mode:
     return {"band": scale.band, "augment": scale.augment, "dual_ascent": scale.approximate}[method](locations, c, mode, **options)
 
 
-def phase_one(locations: DataFrame, k: int, seed: int = 1, init: str = "population", method: str | None = None, mode: str = "fixed", max_iter: int = 500, given=None, restarts: int = 1, distances: str = "euclid") -> PhaseOneResult:
+def phase_one(locations: DataFrame, k: int, seed: int = 1, init: str = "population", method: str | None = None, mode: str = "fixed", max_iter: int = 500, given=None, restarts: int = 1) -> PhaseOneResult:
     """Alternate the balanced step and the centroid step until no centre moves.
 
     Every iteration but the last lowers an integer cost, so it ends.  `restarts` keeps the best of several seeds.
@@ -197,9 +197,9 @@ def local_min_audit(locations: DataFrame, r: PhaseOneResult) -> tuple[bool, bool
 
 def phase_one_dims(points: DataFrame, k: int, seed: int = 1, max_iter: int = 100) -> tuple[list[list[int]], DataFrame, list[int]]:
     """The same alternation in any dimension: `points` has loc_id, coords ARRAY<BIGINT>, pop.  No polygons."""
-    rows = points.orderBy(F.xxhash64(F.lit(seed), "loc_id"), "loc_id").collect()
-    if len(rows) * k > flow.CELLS:
+    if points.count() * k > flow.CELLS:
         raise CapExceeded("too many rows for the driver")
+    rows = points.orderBy(F.xxhash64(F.lit(seed), "loc_id"), "loc_id").collect()
     at = np.array([r.coords for r in rows], np.int64)
     pop = np.array([r.pop for r in rows], np.int64)
     lower, upper = make_targets(int(pop.sum()), k)

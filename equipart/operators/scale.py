@@ -7,7 +7,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.nearest import power_assign
-from ..model import CapExceeded, Centers, make_targets
+from ..model import BadInput, CapExceeded, Centers, make_targets
 from . import flow
 
 #: Rows near a border that the driver takes at most.
@@ -60,8 +60,10 @@ def approximate(locations: DataFrame, c: Centers, mode: str = "fixed", rounds: i
 def band(locations: DataFrame, c: Centers, mode: str = "fixed", cap: int = BAND_ROWS, rounds: int = 40) -> tuple[DataFrame, Centers, int]:
     """Exact: rows far from every border keep their cell, the band near the borders is solved by flow with what
     is left of the targets, and the new weights are tested on every fixed row; a violation widens the band."""
+    from .phase_one import _bounds
+
     k = len(c)
-    target, _ = make_targets(_m(locations), k, "fixed")
+    target, most = _bounds(c, _m(locations), mode)
     now = ascend(locations, c, target, rounds)
     located = power_assign(locations.where("pop > 0").select("loc_id", "x", "y", "pop"), now).persist()
     try:
@@ -74,11 +76,12 @@ def band(locations: DataFrame, c: Centers, mode: str = "fixed", cap: int = BAND_
             if len(rows) > cap:
                 raise CapExceeded(f"more than {cap} rows near borders")
             fixed = located.where(F.col("margin") > int(tau))
-            left = target - _sizes(fixed, k)
-            if (left >= 0).all():
+            held = _sizes(fixed, k)
+            left, room = np.maximum(target - held, 0), most - held
+            if (room >= 0).all() and left.sum() <= int(rows["pop"].sum()) <= room.sum():
                 x, y, pop = (rows[v].to_numpy(np.int64) for v in ("x", "y", "pop"))
-                s = flow.solve(flow.squared_distances(x, y, c.x, c.y), pop, left, left, now.weight, warm=False)
-                new = Centers(c.x, c.y, target, s.weight)
+                s = flow.solve(flow.squared_distances(x, y, c.x, c.y), pop, left, room, now.weight, warm=False)
+                new = Centers(c.x, c.y, held + np.bincount(s.cell, weights=s.units, minlength=k).astype(np.int64), s.weight)
                 again = power_assign(fixed.select("loc_id", "x", "y", "pop", F.col("center_id").alias("old")), new)
                 old = F.col("old")
                 at = lambda v: F.element_at(F.array(*[F.lit(int(a)).cast("long") for a in v]), old + 1)
@@ -101,8 +104,12 @@ def augment(locations: DataFrame, c: Centers, mode: str = "fixed", max_paths: in
     one aggregation over all rows, and one path is pushed a job."""
     import math
 
+    from .phase_one import _bounds
+
     k = len(c)
-    target, _ = make_targets(_m(locations), k, "fixed")
+    target, most = _bounds(c, _m(locations), mode)
+    if (target != most).any():
+        raise BadInput("paths need fixed or given targets; free ones are for the methods flow and band")
     base = locations.where("pop > 0").select("loc_id", "x", "y", "pop")
     rows = power_assign(base, Centers(c.x, c.y, target, np.zeros(k, np.int64))).select("loc_id", "x", "y", "center_id", F.col("pop").alias("units"))
     w = np.zeros(k, np.int64)

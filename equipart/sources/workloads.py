@@ -31,6 +31,8 @@ def _cents(c: str) -> str:
     return f"cast(floor({c} * 100 + 0.5) as bigint)"
 
 
+_WORDS = r"cast(regexp_count(coalesce(text, ''), '\\S+') as bigint)"
+
 WORKLOADS = {
     "s53_lineitem": Workload("lineitem", 53, 60, "cast(unix_date(cast(l_shipdate as date)) as bigint)", _cents("l_extendedprice"), "date_diff('day', DATE '1970-01-01', cast(l_shipdate as date))", _cents("l_extendedprice")),
     "s36_orders": Workload("orders", 36, 50, "cast(unix_date(cast(o_orderdate as date)) as bigint)", _cents("o_totalprice"), "date_diff('day', DATE '1970-01-01', cast(o_orderdate as date))", _cents("o_totalprice")),
@@ -40,7 +42,7 @@ WORKLOADS = {
     "s7_embeddings": Workload("embeddings", 7, 24, "cast(floor(cast(embedding[0] as double) * 1000000 + 0.5) as bigint)", "cast(floor(cast(embedding[1] as double) * 1000000 + 0.5) as bigint)", "cast(floor(cast(embedding[1] as double) * 1000000 + 0.5) as bigint)", "cast(floor(cast(embedding[2] as double) * 1000000 + 0.5) as bigint)"),
     "s2_supplier": Workload("supplier", 2, 12, "cast(s_nationkey as bigint)", _cents("s_acctbal"), "cast(s_nationkey as bigint)", _cents("s_acctbal")),
     "pages_state": Workload("pages", 5, 24, "cast(length(url) as bigint)", "cast(length(html) as bigint)", "cast(length(url) as bigint)", "cast(length(html) as bigint)"),
-    "documents_heavy": Workload("documents", 6, 24, "n_chars", "cast(coalesce(length(text), 0) as bigint)", "n_chars", "cast(coalesce(length(text), 0) as bigint)"),
+    "documents_heavy": Workload("documents", 6, 24, "n_chars", _WORDS, "n_chars", "len(regexp_extract_all(coalesce(text, ''), '\\S+'))"),
 }
 MAIN = tuple(n for n in WORKLOADS if n[0] == "s" and n[1].isdigit())
 
@@ -150,6 +152,6 @@ def graph_blocks(blocks: DataFrame, edges: DataFrame) -> DataFrame:
 
 
 def labelled_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The heavy-tailed state of good documents: positions by characters and words' length, people 1 each."""
+    """The heavy-tailed state of good documents: positions by characters and words, people 1 each."""
     docs, labels = read(spark, sf_dir, "documents"), read(spark, sf_dir, "labels").where("quality = 1").select("doc_id")
-    return fit_lattice(docs.join(labels, "doc_id", "left_semi").selectExpr("n_chars as px", "cast(coalesce(length(text), 0) as bigint) as py"))
+    return fit_lattice(docs.join(labels, "doc_id", "left_semi").selectExpr("n_chars as px", f"{_WORDS} as py"))

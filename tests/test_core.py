@@ -290,3 +290,67 @@ def test_plans_stay_without_cross_products(spark):
     assert "MapInArrow" in plan and "Exchange" not in plan and "CartesianProduct" not in plan and "BatchEvalPython" not in plan
     scan = W.residents(spark, "/root/testdata/sf0.01", "s36_orders")._jdf.queryExecution().executedPlan().toString()
     assert "o_orderdate" in scan and "o_comment" not in scan
+
+
+@pytest.mark.parametrize("mode", ["fixed", "free", "given"])
+def test_band_keeps_the_bounds_of_its_mode(spark, mode):
+    rng = np.random.default_rng(17)
+    rows = [(i, int(x), int(y), 1) for i, (x, y) in enumerate(rng.integers(0, 2000, (200, 2)))]
+    loc = spark.createDataFrame(rows, "loc_id long, x long, y long, pop long")
+    c = Centers.at([200, 900, 1700], [300, 1500, 600])
+    if mode == "given":
+        c = Centers(c.x, c.y, np.array([20, 30, 150]), c.weight)
+    want = phase_one.solve_balanced(loc, c, "flow", mode)
+    got = phase_one.solve_balanced(loc, c, "band", mode)
+    assert got[2] == want[2]
+    if mode == "free":
+        with pytest.raises(BadInput):
+            phase_one.solve_balanced(spark.createDataFrame(rows[:199], loc.schema), c, "augment", mode)
+    else:
+        assert got[1].target.tolist() == want[1].target.tolist()
+
+
+def test_balanced_step_against_all_assignments(spark):
+    from itertools import product
+
+    rng = np.random.default_rng(23)
+    p, c = rng.integers(0, 100, (8, 2)), Centers.at([10, 50, 90], [20, 80, 40])
+    loc = spark.createDataFrame([(i, int(x), int(y), 1) for i, (x, y) in enumerate(p)], "loc_id long, x long, y long, pop long")
+    d = flow.squared_distances(p[:, 0], p[:, 1], c.x, c.y)
+    best = min(sum(d[i, a] for i, a in enumerate(way)) for way in product(range(3), repeat=8) if sorted(map(way.count, range(3))) == [2, 3, 3] and way.count(0) == 3 and way.count(1) == 3)
+    assert int(phase_one.solve_balanced(loc, c)[2]) == best
+
+
+def test_graph_distances_and_hops_against_plain_search(spark):
+    import heapq
+
+    rng = np.random.default_rng(5)
+    edges = [(int(a), int(b), int(w)) for a, b, w in zip(rng.integers(0, 40, 90), rng.integers(0, 40, 90), rng.integers(1, 20, 90)) if a != b]
+    e = spark.createDataFrame(edges, "u long, v long, len long")
+    got = {(r.node, r.center_id): r.dist for r in graph_metric.graph_distances(e, spark.createDataFrame([(0, 0), (7, 1)], "node long, center_id int")).collect()}
+    want = {}
+    for c, start in ((0, 0), (1, 7)):
+        heap = [(0, start)]
+        while heap:
+            dist, n = heapq.heappop(heap)
+            if (n, c) in want:
+                continue
+            want[n, c] = dist
+            for a, b, w in edges:
+                for x, y in ((a, b), (b, a)):
+                    if x == n and (y, c) not in want:
+                        heapq.heappush(heap, (dist + w, y))
+    assert got == want
+    all_of = spark.createDataFrame([(n, 0, 1) for n in range(40)], "node long, center_id int, units long")
+    near = {r.node for r in graph_metric.within_hops(spark.createDataFrame([(0, 0)], "node long, center_id int"), all_of, e, 1).collect()}
+    assert near == {0} | {b for a, b, _ in edges if a == 0} | {a for a, b, _ in edges if b == 0}
+    with pytest.raises(CapExceeded):
+        graph_metric.graph_distances(e, spark.createDataFrame([(0, 0)], "node long, center_id int"), max_rounds=1)
+
+
+def test_components_of_large_ids_settle(spark):
+    big = (1 << 62) + 12345
+    nodes = spark.createDataFrame([(big + i,) for i in range(30)], "node long")
+    edges = spark.createDataFrame([(big + i, big + i + 1) for i in range(29) if i != 10], "src long, dst long")
+    got = {r.node: r.root for r in maps.components(nodes, edges).collect()}
+    assert got == {big + i: big if i <= 10 else big + 11 for i in range(30)}
