@@ -23,14 +23,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import keep_table, small
-from .textcore import LOWER, blocks, distinct_spans, release, text_buffers, word_spans
+from .textcore import LOWER, blocks, release, span_hash, text_buffers, word_spans
 
 CAPACITY = 2048
 #: A bin with no more than this many free places is done.
 SLACK = 8
 FAN_IN = 8
-#: Bytes of words and ids that a task's table may hold before it starts anew.
-TABLE_BYTES = 24_000_000
+#: Words that a worker's table may hold before it starts anew (some 50 bytes each).
+TABLE_WORDS = 1_000_000
 #: Ranges of moved bins up to which they are broadcast (some 100 bytes each).
 MOVES = 200_000
 #: Pieces packed at once inside a task; a longer task packs several such runs.
@@ -39,7 +39,7 @@ _PIECE = "doc_id long, piece int, start long, length long, ids_crc32 long, bin l
 
 
 class WordIds:
-    """Token ids of words under a `tokenizers` file, with a table of the words met so far (known by their bytes).
+    """Token ids of words under a `tokenizers` file, with a bounded table of the words met so far, by their SipHash.
 
     The text is cut at white space, and a final mark after a letter is a word of its own: this tokenizer's
     pattern never joins tokens across these cuts, and it ignores the case of A-Z.  A text that may hold one of the special
@@ -48,36 +48,51 @@ class WordIds:
 
     MARKS = np.isin(np.arange(256), np.frombuffer(b".,;:!?", np.uint8))
 
-    def __init__(self, path: str, most_bytes: int = TABLE_BYTES):
+    def __init__(self, path: str, most_words: int = TABLE_WORDS):
         from tokenizers import Tokenizer
 
-        self.tokenizer, self.most = Tokenizer.from_file(path), most_bytes
+        self.tokenizer, self.most = Tokenizer.from_file(path), most_words
         self.clear()
 
     def clear(self) -> None:
-        self.place: dict[bytes, int] = {}
-        self.size = 0
+        self.keys = np.zeros(0, np.uint64)
         self.starts, self.counts, self.flat = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.uint32)
-
-    def add(self, words: list[bytes]) -> None:
+        self.slots, self.mask = np.full(1 << 12, -1, np.int32), np.uint64((1 << 12) - 1)
+
+    def find(self, h: np.ndarray) -> np.ndarray:
+        """Index of each hash in the table, or -1 (open addressing, all probes at once)."""
+        out = np.full(len(h), -1, np.int64)
+        if not len(self.keys):
+            return out
+        todo, at = np.arange(len(h)), h & self.mask
+        while len(todo):
+            got = self.slots[at]
+            hit = (got >= 0) & (self.keys[np.maximum(got, 0)] == h[todo])
+            out[todo[hit]] = got[hit]
+            go = ~hit & (got >= 0)
+            todo, at = todo[go], (at[go] + np.uint64(1)) & self.mask
+        return out
+
+    def add(self, keys: np.ndarray, words: list[str]) -> None:
         ids = []
         for a in range(0, len(words), 2_000):  # an encoding is far larger than its ids
-            ids += [np.array(e.ids, np.uint32) for e in self.tokenizer.encode_batch_fast([w.decode("utf-8", "replace") for w in words[a : a + 2_000]], add_special_tokens=False)]
+            ids += [e.ids for e in self.tokenizer.encode_batch_fast(words[a : a + 2_000], add_special_tokens=False)]
         counts = np.fromiter(map(len, ids), np.int64, len(ids))
-        self.place.update(zip(words, range(len(self.place), len(self.place) + len(words))))
+        flat = np.fromiter((i for x in ids for i in x), np.uint32, int(counts.sum()))
+        first = len(self.keys)
+        self.keys = np.concatenate([self.keys, keys])
         self.starts = np.concatenate([self.starts, len(self.flat) + np.cumsum(counts) - counts])
-        self.counts, self.flat = np.concatenate([self.counts, counts]), np.concatenate([self.flat, *ids])
-        self.size += sum(map(len, words)) + 120 * len(words) + 4 * int(counts.sum())
-
-    def find(self, words: list[bytes]) -> np.ndarray:
-        """Place of each distinct word in the table, which takes in the new ones."""
-        new = [w for w in words if w not in self.place]
-        if new:
-            if self.size > self.most:
-                self.clear()
-                new = words
-            self.add(new)
-        return np.fromiter(map(self.place.__getitem__, words), np.int64, len(words))
+        self.counts, self.flat = np.concatenate([self.counts, counts]), np.concatenate([self.flat, flat])
+        new = np.arange(first, len(self.keys))
+        if 2 * len(self.keys) > len(self.slots):
+            size = 1 << int(4 * len(self.keys) - 1).bit_length()
+            self.slots, self.mask, new = np.full(size, -1, np.int32), np.uint64(size - 1), np.arange(len(self.keys))
+        at = self.keys[new] & self.mask
+        while len(new):
+            free = self.slots[at] < 0
+            self.slots[at[free]] = new[free]
+            go = self.slots[at] != new
+            new, at = new[go], (at[go] + np.uint64(1)) & self.mask
 
     def encode(self, raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all rows in one array, and the first of each row (n+1)."""
@@ -94,8 +109,17 @@ class WordIds:
             s[at], e[at] = starts, ends - marked
             s[k[marked] - 1], e[k[marked] - 1] = ends[marked] - 1, ends[marked]
             first = np.concatenate([[0], k])[first]
-            which, distinct = distinct_spans(low, s, e)
-            index = self.find(distinct)[which]
+            h = span_hash(low, s, e)
+            index = self.find(h)
+            new = np.flatnonzero(index < 0)
+            if len(new):
+                if len(self.keys) > self.most:
+                    self.clear()
+                    new = np.arange(len(h))
+                keys, one = np.unique(h[new], return_index=True)
+                one = new[one]
+                self.add(keys, [low[a:b].tobytes().decode("utf-8", "replace") for a, b in zip(s[one], e[one])])
+                index = self.find(h)
             counts = self.counts[index]
             ends_ = np.cumsum(counts)
             begin = ends_ - counts
@@ -112,6 +136,9 @@ class WordIds:
         return ids, row
 
 
+_tables: dict[str, WordIds] = {}
+
+
 def best_fit(lengths: np.ndarray, capacity: int) -> tuple[np.ndarray, np.ndarray]:
     """Bin number and place of each item, longest first into the fullest bin that still holds it."""
     bins, places = np.zeros(len(lengths), np.int64), np.zeros(len(lengths), np.int64)
@@ -139,7 +166,7 @@ def best_fit(lengths: np.ndarray, capacity: int) -> tuple[np.ndarray, np.ndarray
 def _pack_task(path: str, capacity: int, end_id: int, with_ids: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         part = TaskContext.get().partitionId()
-        table = WordIds(path)
+        table = _tables.setdefault(path, _tables.get(path) or WordIds(path))  # one a worker, kept from task to task
         held: list[tuple] = []
         count, first_bin = 0, 0
         same = np.zeros(capacity + 1, np.int64)  # bins so far of each fill

@@ -78,17 +78,6 @@ def word_spans(raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.nda
     return starts, ends, np.searchsorted(starts, offsets)
 
 
-def distinct_spans(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, list[bytes]]:
-    """Which of the distinct spans (by their bytes) each span is, and those."""
-    if not len(starts):
-        return np.zeros(0, np.int64), []
-    at = np.zeros(len(starts) + 1, np.int64)
-    np.cumsum(ends - starts, out=at[1:])
-    data = raw[np.arange(at[-1]) + np.repeat(starts - at[:-1], ends - starts)]
-    spans = pa.LargeBinaryArray.from_buffers(pa.large_binary(), len(starts), [None, pa.py_buffer(at), pa.py_buffer(data)]).dictionary_encode()
-    return spans.indices.to_numpy().astype(np.int64), spans.dictionary.to_pylist()
-
-
 #: Longest span that is hashed in vector steps, in bytes.
 LONG_SPAN = 512
 _SIP = [_U(x) for x in (0x736F6D6570736575, 0x646F72616E646F6D, 0x6C7967656E657261, 0x7465646279746573)]  # fixed values of SipHash
