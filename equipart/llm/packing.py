@@ -12,6 +12,7 @@ no rows.
 
 from __future__ import annotations
 
+import os
 import zlib
 from collections.abc import Iterator
 
@@ -51,6 +52,7 @@ class WordIds:
     def __init__(self, path: str, most_words: int = TABLE_WORDS):
         from tokenizers import Tokenizer
 
+        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # a task has one core; its threads would wait on each other
         self.tokenizer, self.most = Tokenizer.from_file(path), most_words
         self.clear()
 
