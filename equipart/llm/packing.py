@@ -31,7 +31,7 @@ CAPACITY = 2048
 SLACK = 8
 FAN_IN = 8
 #: Words that a worker's table may hold before it starts anew (some 50 bytes each).
-TABLE_WORDS = 1_000_000
+TABLE_WORDS = 1_500_000
 #: Ranges of moved bins up to which they are broadcast (some 100 bytes each).
 MOVES = 200_000
 #: Pieces packed at once inside a task; a longer task packs several such runs.
