@@ -33,10 +33,11 @@ def release() -> None:
 def mix(x: np.ndarray) -> np.ndarray:
     """A 64-bit finaliser (bijective), so that sums and products become hash-like."""
     x = x ^ (x >> _U(30))
-    x = x * _U(0xBF58476D1CE4E5B9)
-    x = x ^ (x >> _U(27))
-    x = x * _U(0x94D049BB133111EB)
-    return x ^ (x >> _U(31))
+    x *= _U(0xBF58476D1CE4E5B9)
+    x ^= x >> _U(27)
+    x *= _U(0x94D049BB133111EB)
+    x ^= x >> _U(31)
+    return x
 
 
 def text_buffers(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -84,17 +85,26 @@ _SIP = [_U(x) for x in (0x736F6D6570736575, 0x646F72616E646F6D, 0x6C7967656E6572
 _KEY = (_U(0x9AE16A3B2F90404F), _U(0xC3A5C85C97CB3127))
 
 
+def _turn(x: np.ndarray, by: int) -> None:
+    """Rotate left by `by` bits, in place."""
+    low = x >> _U(64 - by)
+    x <<= _U(by)
+    x |= low
+
+
 def _round(v: list[np.ndarray]) -> None:
+    """One round on the state, in place."""
+
     def half(a: int, b: int, c: int, d: int, x: int, y: int) -> None:
-        v[a] = v[a] + v[b]
-        v[b] = (v[b] << _U(x) | v[b] >> _U(64 - x)) ^ v[a]
-        v[c] = v[c] + v[d]
-        v[d] = (v[d] << _U(y) | v[d] >> _U(64 - y)) ^ v[c]
+        for i, j, by in ((a, b, x), (c, d, y)):
+            np.add(v[i], v[j], out=v[i])
+            _turn(v[j], by)
+            np.bitwise_xor(v[j], v[i], out=v[j])
 
     half(0, 1, 2, 3, 13, 16)
-    v[0] = v[0] << _U(32) | v[0] >> _U(32)
+    _turn(v[0], 32)
     half(2, 1, 0, 3, 17, 21)
-    v[2] = v[2] << _U(32) | v[2] >> _U(32)
+    _turn(v[2], 32)
 
 
 def span_hash(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
@@ -146,12 +156,16 @@ def shingle_hash(words: np.ndarray, first: np.ndarray, width: int = 5) -> tuple[
     at = np.arange(begins[-1]) - begins[row] + first[row]
     if not len(at):
         return np.zeros(0, np.uint64), begins
-    full = counts[row] >= width
+    size = np.minimum(counts, width)[row]
+    whole = bool((size == width).all())
     out = np.zeros(len(at), np.uint64)
     for j in range(width):
-        here = full if j else np.ones(len(at), bool)
-        short = (~full) & (j < counts[row])
-        use = here | short
-        take = np.where(use, at + j, 0)
-        out = np.where(use, mix(out * _MULT + words[take] + _U(j + 1)), out)
-    return mix(out + np.where(full, width, counts[row]).astype(np.uint64)), begins
+        if whole:
+            out *= _MULT
+            out += words[at + j]
+            out += _U(j + 1)
+            out = mix(out)
+        else:
+            use = np.flatnonzero(size > j)
+            out[use] = mix(out[use] * _MULT + words[at[use] + j] + _U(j + 1))
+    return mix(out + size.astype(np.uint64)), begins
