@@ -112,11 +112,33 @@ def _area(ring):
     return area(ring) if ring else 0.0
 
 
-def _summary(state, spark, d):
+_plans: dict[tuple, phase_two.PhaseTwoResult] = {}
+
+
+def _phase_two(spark: SparkSession, d: str, state: str):
+    """Blocks, their graph, Phase One and Phase Two, solved once a session and folder."""
     blocks = _ringed(spark, d, state).persist()
     _, r = _phase_one(spark, d, state)
     edges = maps.block_graph(blocks).persist()
-    two = phase_two.phase_two(blocks, r, edges)
+    key = (spark.sparkContext.applicationId, d, state)
+    if key not in _plans:
+        _plans[key] = phase_two.phase_two(blocks, r, edges)
+    return blocks, edges, r, _plans[key]
+
+
+def _measures(state, spark, d):
+    """What Phase Two costs: the greatest change, whether it is proved least, the growth of the dispersion."""
+    blocks, _, r, two = _phase_two(spark, d, state)
+    at = blocks.select("block_id", "x", "y", "pop")
+    before = r.assignment.withColumnRenamed("loc_id", "block_id").join(at, "block_id")
+    after = two.plan.join(at, "block_id").withColumn("units", F.col("pop"))
+    found = metrics.max_discrepancy(r.assignment, after.select("center_id", "units")).first()[0]
+    growth = metrics.dispersion_growth(before, after).first().growth
+    return _one_row(spark, "state string, lam long, found long, optimal int, growth double", state, int(two.lam), int(found), int(two.optimal), float(growth))
+
+
+def _summary(state, spark, d):
+    blocks, edges, r, two = _phase_two(spark, d, state)
     plan = two.plan.join(blocks.select("block_id", "pop"), "block_id").persist()
     one = plan.agg(F.count(F.lit(1)).alias("n"), F.count_distinct("block_id").alias("u"), F.sum("pop").alias("m")).first()
     pieces = maps.district_components(two.plan, edges).where("pieces > 1").count()
@@ -132,6 +154,7 @@ for _s in W.MAIN:
     query(f"phase_one_centroidal_{_s}", f"SELECT '{_s}' AS state, 1 AS assignment_optimal, 1 AS centers_optimal, 1 AS within_half, 1 AS cost_falls, 1 AS converged")(partial(_centroidal, _s))
     query(f"power_cells_{_s}", f"SELECT '{_s}' AS state, 1 AS convex, 1 AS under_six, 1 AS covers")(partial(_cells, _s))
     query(f"phase_two_summary_{_s}", f"SELECT '{_s}' AS state, CAST({_w.grid**2} AS BIGINT) AS blocks, 1 AS whole, count(*) AS people, CAST(0 AS BIGINT) AS disconnected FROM {_w.table}")(partial(_summary, _s))
+    query(f"phase_two_measures_{_s}")(partial(_measures, _s))
 
 
 # ---------------------------------------------------------------- assignments under given centres

@@ -84,6 +84,62 @@ def clip_to_cell(ring: Ring, c: Centers, x: int, others: list[int] | None = None
     return out
 
 
+def cut(ring: Ring, p: float, q: float, r: float) -> list[Ring]:
+    """The parts of a simple ring, convex or not, where p x + q y <= r: one ring each.  Parts that touch only on the line are apart."""
+    n, value = len(ring), [p * x + q * y - r for x, y in ring]
+    if all(v <= 0 for v in value):
+        return [list(ring)] if n else []
+    enters = [i for i in range(n) if value[i] >= 0 > value[(i + 1) % n]]
+
+    def crossing(i: int, j: int) -> tuple[float, float]:
+        t = value[i] / (value[i] - value[j])
+        return ring[i][0] + t * (ring[j][0] - ring[i][0]), ring[i][1] + t * (ring[j][1] - ring[i][1])
+
+    chains, ends = [], []
+    for i in enters:
+        j = (i + 1) % n
+        chain = [crossing(i, j)]
+        while value[j] < 0:
+            chain.append(ring[j])
+            i, j = j, (j + 1) % n
+        chain.append(crossing(i, j))
+        along = lambda a: p * a[1] - q * a[0]
+        ends += [(along(chain[0]), len(chains), 0), (along(chain[-1]), len(chains), 1)]
+        chains.append(chain)
+    # along the line the ring is entered and left in turn: each end goes on at the other end of its stretch
+    ends.sort()
+    follow = {}
+    for a, b in zip(ends[::2], ends[1::2]):
+        for out, back in ((a, b), (b, a)):
+            if out[2] == 1:
+                follow[out[1]] = back[1] if back[2] == 0 else out[1]
+    out, left = [], set(range(len(chains)))
+    while left:
+        at, part = min(left), []
+        while at in left:
+            left.remove(at)
+            part += chains[at]
+            at = follow[at]
+        out.append(part)
+    return out
+
+
+def district_rings(c: Centers, x: int, outline: Ring) -> list[Ring]:
+    """The parts of cell x inside a simple outline that need not be convex; parts without area are left out."""
+    rings = [list(outline)]
+    for o in range(len(c)):
+        if o == x:
+            continue
+        p, q = 2 * int(c.x[o] - c.x[x]), 2 * int(c.y[o] - c.y[x])
+        r = int(c.x[o]) ** 2 + int(c.y[o]) ** 2 - int(c.x[x]) ** 2 - int(c.y[x]) ** 2 - int(c.weight[o]) + int(c.weight[x])
+        if p == q == 0:
+            if r < 0 or (r == 0 and o < x):
+                return []
+            continue
+        rings = [part for ring in rings for part in cut(ring, p, q, r)]
+    return [ring for ring in map(_clean, rings) if ring and abs(area(ring)) > 1e-6]
+
+
 def is_convex(ring: Ring, eps: float = 1e-3) -> bool:
     turns = [(b[0] - a[0]) * (d[1] - b[1]) - (b[1] - a[1]) * (d[0] - b[0]) for a, b, d in zip(ring, ring[1:] + ring[:1], ring[2:] + ring[:2])]
     return all(t >= -eps for t in turns) or all(t <= eps for t in turns)

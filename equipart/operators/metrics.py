@@ -45,6 +45,14 @@ def dispersion_by_pairs(points: DataFrame, group: str = "center_id", weight: str
     return rows.agg(F.coalesce(F.sum((d2 * F.col(f"a.{weight}") * F.col(f"b.{weight}")).cast(_BIG)), F.lit(0).cast(_BIG)).alias("dispersion"))
 
 
+def dispersion_growth(before: DataFrame, after: DataFrame) -> DataFrame:
+    """One row: dispersion_one, dispersion_two and their ratio `growth` (1 where the first is 0), of assignments with
+    x, y and units; rows without people count nothing."""
+    one, two = (dispersion(v.where("units > 0")).withColumnRenamed("dispersion", name) for v, name in ((before, "dispersion_one"), (after, "dispersion_two")))
+    ratio = F.col("dispersion_two").cast("double") / F.col("dispersion_one").cast("double")
+    return one.crossJoin(F.broadcast(two)).withColumn("growth", F.when(F.col("dispersion_one") > 0, ratio).otherwise(1.0))
+
+
 def relative_proximity(plan_dispersion: DataFrame, least_dispersion: DataFrame) -> DataFrame:
     """One row: the plan's dispersion over the least one known.  The least is NP-hard to find, so with one from a
     search this is a lower bound of the index; under 1 the plan beats the search."""

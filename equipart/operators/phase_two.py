@@ -9,7 +9,6 @@ from __future__ import annotations
 
 import heapq
 import random
-import time
 from collections import defaultdict
 from dataclasses import dataclass, field
 
@@ -22,6 +21,8 @@ from .phase_one import PhaseOneResult, phase_one
 
 #: Options (block, cell) of the model at most.
 OPTIONS = 2_000_000
+#: Trees tried and search nodes opened at most where nothing is proved: counts, so that a plan never depends on the machine.
+SWEEPS, NODES = 1_500, 1_000_000
 
 
 @dataclass
@@ -245,7 +246,7 @@ def _subset(items: list[tuple[int, tuple]], goal: int, most: int = 400) -> list[
     return out
 
 
-def solve_tree(m: Model, sweeps: int = 5000, seconds: float = 60.0) -> tuple[int, dict[int, int]]:
+def solve_tree(m: Model, sweeps: int = SWEEPS) -> tuple[int, dict[int, int]]:
     """Leaf to root of a spanning tree of the cells' adjacency, cancel each leaf's change through its parent's border by
     a subset of independent moves; other trees and single moves follow until nothing is left to cancel."""
     g = start_plan(m)
@@ -266,9 +267,8 @@ def solve_tree(m: Model, sweeps: int = 5000, seconds: float = 60.0) -> tuple[int
     for b, xs in m.options.items():
         for x in xs:
             border[x].append(b)
-    began = time.time()
     for sweep in range(sweeps):
-        if least[0] == 0 or time.time() - began > seconds:
+        if least[0] == 0:
             break
         if sweep % 3 == 2:
             g = dict(best)
@@ -358,10 +358,10 @@ def improve(m: Model, g: dict[int, int], followers: dict | None = None, rounds:
     return g
 
 
-def solve_bnb(m: Model, seconds: float = 20.0, unit_cost: int = 0) -> tuple[int, dict[int, int], bool]:
+def solve_bnb(m: Model, nodes: int = NODES, unit_cost: int = 0) -> tuple[int, dict[int, int], bool]:
     """Exact: depth first over blocks with what is left to place as bound.  The objective is the greatest change,
     then (with a unit cost) the splits of larger units.  The flag says whether the search was exhausted."""
-    bound, best = solve_tree(m, sweeps=100, seconds=seconds / 2)
+    bound, best = solve_tree(m, sweeps=100)
     worth = lambda lam, g: (lam, unit_cost * split_pieces(g, m.unit_of))
     top = worth(bound, best)
     blocks = sorted(m.options, key=lambda b: (-m.pop[b], m.hops.get((b, m.options[b][0]), 0), b))
@@ -372,7 +372,7 @@ def solve_bnb(m: Model, seconds: float = 20.0, unit_cost: int = 0) -> tuple[int,
         for x in m.options[blocks[i]]:
             can[i][x] += m.pop[blocks[i]]
     g: dict[int, int] = {}
-    followers, began, complete = _followers(m), time.time(), True
+    followers, opened, complete = _followers(m), 0, True
 
     def fits(b: int, x: int) -> bool:
         up = m.dep.get((b, x))
@@ -381,12 +381,13 @@ def solve_bnb(m: Model, seconds: float = 20.0, unit_cost: int = 0) -> tuple[int,
         return not any(g.get(f) == y for y in m.options[b] if y != x for f in followers.get((b, y), ()))
 
     def go(i: int) -> None:
-        nonlocal best, top, complete
-        if time.time() - began > seconds:
-            complete = False
-            return
+        nonlocal best, top, opened, complete
         if top <= (0, 0):
             return
+        if opened >= nodes:
+            complete = False
+            return
+        opened += 1
         reachable = max(max(0, d[x], -(d[x] + can[i][x])) for x in range(m.k))
         if reachable > top[0] or (reachable == top[0] and not unit_cost):
             return
@@ -460,7 +461,7 @@ def bridges(inc: DataFrame, edges: DataFrame) -> dict[int, int]:
     return out
 
 
-def phase_two(blocks: DataFrame, one: PhaseOneResult, edges: DataFrame | None = None, solver: str = "auto", dependencies: bool = True, force_bridges: bool = True, unit_cost: int = 0, unit_col: str | None = None, seconds: float = 30.0) -> PhaseTwoResult:
+def phase_two(blocks: DataFrame, one: PhaseOneResult, edges: DataFrame | None = None, solver: str = "auto", dependencies: bool = True, force_bridges: bool = True, unit_cost: int = 0, unit_col: str | None = None, sweeps: int = SWEEPS, nodes: int = NODES) -> PhaseTwoResult:
     """Whole-block plan near Phase One's result: (block_id, center_id) for every block, the greatest change, whether it is proved least."""
     maps.ensure_checkpoints(blocks.sparkSession)
     c: Centers = one.centers
@@ -475,12 +476,12 @@ def phase_two(blocks: DataFrame, one: PhaseOneResult, edges: DataFrame | None =
         lam, g = planar.min_lambda(planar.structure(c, m, blocks), m)
         optimal = True
     elif solver == "bnb" or unit_cost:
-        lam, g, optimal = solve_bnb(m, seconds, unit_cost)
+        lam, g, optimal = solve_bnb(m, nodes, unit_cost)
     else:
-        lam, g = solve_tree(m, seconds=seconds)
+        lam, g = solve_tree(m, sweeps)
         optimal = lam == 0
         if not optimal and solver == "auto" and len(m.options) <= 40:
-            lam, g, optimal = solve_bnb(m, seconds)
+            lam, g, optimal = solve_bnb(m, nodes)
     if dependencies and not m.valid(g):
         raise PartitionError("the plan breaks a dependency")
     interior = inc.where("kind = 'interior'").select("block_id", "center_id")
@@ -514,6 +515,6 @@ def district(blocks: DataFrame, k: int, seed: int = 1, **options) -> Districting
     whole = two.plan.join(blocks.select("block_id", "x", "y", "pop"), "block_id").select(F.col("block_id").alias("loc_id"), "center_id", F.col("pop").alias("units"), "x", "y")
     before = one.assignment.join(locations, "loc_id").select("loc_id", "center_id", "units", "x", "y")
     b = metrics.balance(whole.where("units > 0")).first().asDict()
-    d0, d1 = (metrics.dispersion(v).first().dispersion for v in (before, whole.where("units > 0")))
+    d = metrics.dispersion_growth(before, whole).first().asDict()
     pieces = maps.district_components(two.plan, edges).agg(F.max("pieces")).first()[0]
-    return DistrictingResult(one, two, {**b, "dispersion_one": d0, "dispersion_two": d1, "growth": float(d1) / float(d0) if d0 else 1.0, "most_pieces": pieces, "lam": two.lam})
+    return DistrictingResult(one, two, {**b, **d, "most_pieces": pieces, "lam": two.lam, "optimal": two.optimal})

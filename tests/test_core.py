@@ -154,6 +154,49 @@ def test_cells_tile_the_square():
             assert v.argmin() == x
 
 
+@pytest.mark.parametrize("turn", [1, -1])
+def test_cells_inside_an_outline_that_is_not_convex(turn):
+    u = [(0.0, 0.0), (9.0, 0.0), (9.0, 9.0), (6.0, 9.0), (6.0, 3.0), (3.0, 3.0), (3.0, 9.0), (0.0, 9.0)][::turn]
+    low, high = Centers.at([4, 4], [2, 10]), Centers.at([2, 8], [4, 4])
+    assert [len(polygons.district_rings(low, x, u)) for x in (0, 1)] == [1, 2]  # the border y = 6 cuts both arms off
+    assert sorted(abs(polygons.area(r)) for r in polygons.district_rings(low, 1, u)) == [9, 9]
+    assert [len(polygons.district_rings(high, x, u)) for x in (0, 1)] == [1, 1]
+    assert polygons.cut(u, 0.0, 1.0, -1.0) == [] and polygons.cut(u, 0.0, 1.0, 9.0) == [u]
+    assert sorted(abs(polygons.area(r)) for r in polygons.cut(u, 0.0, -1.0, -3.0)) == [18, 18]  # along an edge of the outline
+
+
+def test_cells_inside_random_outlines_tile_them():
+    rng = np.random.default_rng(17)
+    for _ in range(40):
+        angles = np.sort(rng.uniform(0, 2 * np.pi, 14))
+        far = rng.uniform(50, 500, 14)
+        star = [(500 + float(f * np.cos(a)), 500 + float(f * np.sin(a))) for a, f in zip(angles, far)]
+        c = Centers.at(rng.integers(0, 1000, 5), rng.integers(0, 1000, 5), weight=rng.integers(-10_000, 10_000, 5))
+        rings = {x: polygons.district_rings(c, x, star) for x in range(5)}
+        assert abs(sum(abs(polygons.area(r)) for v in rings.values() for r in v) - abs(polygons.area(star))) < 1e-3
+        for px, py in rng.uniform(0, 1000, (60, 2)):
+            own = int(((c.x - px) ** 2 + (c.y - py) ** 2 - c.weight).argmin())
+            assert sum(polygons.inside(px, py, r) for r in rings[own]) == polygons.inside(px, py, star)
+
+
+def test_dispersion_growth_against_pairs(spark):
+    at = locations(spark, [(0, 0, 1), (4, 0, 1), (9, 3, 1), (2, 7, 1), (5, 5, 0)])
+    one, two = (at.withColumn("center_id", F.element_at(F.array(*map(F.lit, g)), F.col("loc_id").cast("int") + 1)).withColumn("units", F.col("pop")) for g in ([0, 0, 1, 1, 0], [0, 1, 1, 0, 1]))
+    row = metrics.dispersion_growth(one, two).first()
+    pairs = [metrics.dispersion_by_pairs(v).first().dispersion for v in (one, two)]
+    assert [row.dispersion_one, row.dispersion_two] == pairs and row.growth == float(pairs[1]) / float(pairs[0])
+    assert metrics.dispersion_growth(one.where("loc_id = 0"), two).first().growth == 1.0
+
+
+def test_searches_that_prove_nothing_depend_on_counts_alone():
+    rng = random.Random(4)
+    pop = {b: rng.randint(3, 40) for b in range(30)}
+    m = model(pop, {b: [0, 1, 2] for b in pop}, {(b, b % 3): p for b, p in pop.items()}, {}, k=3)
+    lam, g, done = phase_two.solve_bnb(m, nodes=5)
+    assert (lam, g) == phase_two.solve_bnb(m, nodes=5)[:2] and m.valid(g) and done == (lam == 0)
+    assert phase_two.solve_tree(m, sweeps=9) == phase_two.solve_tree(m, sweeps=9)
+
+
 def model(pop, options, units, dep, k=2, hops=None):
     return phase_two.Model(k, pop, options, units, dep, hops or {})
 
@@ -210,7 +253,7 @@ def test_planar_program_against_exact_search(spark, small_map, deps):
     s = planar.structure(c, m, small_map)
     assert s.dual_depth >= 1 and all(len(v) <= 2 * s.dual_depth for v in s.cut.values())
     lam, g = planar.min_lambda(s, m)
-    exact, _, done = phase_two.solve_bnb(m, seconds=30)
+    exact, _, done = phase_two.solve_bnb(m, nodes=3_000_000)
     assert m.valid(g) and max(map(abs, m.change(g)), default=0) == lam
     assert lam <= exact and (not done or lam == exact)
     under = s.below()
