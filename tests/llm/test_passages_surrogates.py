@@ -239,3 +239,54 @@ def test_against_the_operator_row_by_row(documents):
             assert new != v
             text = text[: int(a)] + new + text[int(e) :]
         assert text == r.text
+
+
+def linked(parts):
+    """Links of `_link` for batches of rows (route, sub, ref, at), as a set of unordered pairs of (ref, at)."""
+    import pyarrow as pa
+
+    names = ["key", "sub", "ref", "at"]
+    batches = [pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*p)], names=names) for p in parts]
+    out = [r for b in passages._link(iter(batches)) for r in b.to_pylist()]
+    return {frozenset([(r["a"], r["at_a"] >> 4), (r["b"], r["at_b"] >> 4)]) for r in out}
+
+
+def test_links_whatever_the_order_inside_a_group(monkeypatch):
+    rng = random.Random(4)
+    at = lambda place, f=1: (place << 32) | f
+    rows = [(route, rng.randrange(3), ref, at(rng.randrange(50))) for route in range(40) for ref in rng.sample(range(100), rng.choice([1, 1, 2, 5, 9]))]
+    want = set()
+    for route in range(40):
+        group = sorted((r, p, s) for k, s, r, p in rows if k == route)
+        for r, p, s in group:
+            heads = [group[0], next(g for g in group if g[2] == s)]
+            want |= {frozenset([(r, p >> 4), (h[0], h[1] >> 4)]) for h in heads if h[:2] != (r, p) and (h is heads[0] or h[0] != r)}
+    rng.shuffle(rows)
+    rows.sort(key=lambda r: r[0])
+    for size in (1, 7, len(rows)):
+        assert linked([rows[i : i + size] for i in range(0, len(rows), size)]) == want
+    # a head sent along comes first, though its text is not the least; it stays the head of each later run
+    sent = [(5, 9, 70, ~at(3))] + [(5, 100 + i, i, at(1)) for i in range(60)]
+    star = {frozenset([(70, at(3) >> 4), (i, at(1) >> 4)]) for i in range(60)}
+    assert linked([sent]) == star
+    monkeypatch.setattr(passages, "GROUP_ROWS", 10)
+    assert linked([sent[i : i + 4] for i in range(0, len(sent), 4)]) == star
+
+
+def test_verification_forgets_texts_without_loss(shared, monkeypatch):
+    docs = shared.select(shared.doc_id.alias("ref"), "text").where("text is not null").toPandas()
+    texts = dict(zip(docs["ref"].tolist(), docs["text"]))
+    import pyarrow as pa
+
+    pairs = [(a, z) for z in range(1, 12) for a in range(z)] + [(36, 37)]
+    place = lambda t, s: words(texts[t]).index(s)
+    common = next(w for w in words(texts[0]) if all(w in words(texts[i]) for i in range(12)))
+    near = next(w for w in words(texts[36]) if w in words(texts[37]))
+    x = [[(place(a, near if a == 36 else common) << 32) | passages.EXACT] for a, _ in pairs]
+    y = [[(place(z, near if a == 36 else common) << 32) | passages.EXACT] for a, z in pairs]
+    table = pa.table({"a": [a for a, _ in pairs], "b": [z for _, z in pairs], "hits_a": x, "hits_b": y, "text_a": [texts[a] for a, _ in pairs], "text_b": [texts[z] for _, z in pairs]})
+    run = lambda: sorted(tuple(r.values()) for b in passages._verify(46, 2)(iter(table.to_batches(max_chunksize=5))) for r in b.to_pylist())
+    all_held = run()
+    assert {r[:2] for r in all_held} == set(pairs)
+    monkeypatch.setattr(passages, "HELD", 0)
+    assert run() == all_held
