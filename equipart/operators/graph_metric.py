@@ -86,33 +86,52 @@ def edge_optimum(length: int, people: list[tuple[int, int, int]]) -> tuple[float
     return best[1], best[0]
 
 
-def best_on_edge(assignment: DataFrame, edges: DataFrame) -> DataFrame:
-    """Per centre the best place on an edge inside its group: (center_id, u, v, t, cost)."""
+def cost_at(length: int, people: list[tuple[int, int, int]], t: int) -> int:
+    """Sum of people times squared distance to the place t on an edge; people as in `edge_optimum`."""
+    return sum(int(u) * min(int(a) + t, int(b) + length - t) ** 2 for u, a, b in people)
+
+
+def best_on_edge(assignment: DataFrame, edges: DataFrame, candidates: DataFrame | None = None, whole: bool = False) -> DataFrame:
+    """Per centre the best place on an edge inside its group: (center_id, u, v, len, t, cost).
+
+    Edges have both ends in the group, and among `candidates` (center_id, node) if given; with `whole`, t is the better of the
+    whole numbers around the best place of each edge, and its cost is exact."""
     own = assignment.where("units > 0").select("center_id", "node", "units")
-    inner = edges.join(own.select(F.col("center_id"), F.col("node").alias("u")), "u").join(own.select(F.col("center_id"), F.col("node").alias("v")), ["center_id", "v"])
+    at = own if candidates is None else own.join(candidates.select("center_id", "node"), ["center_id", "node"], "left_semi")
+    inner = edges.select("u", "v", "len").join(at.select(F.col("center_id"), F.col("node").alias("u")), "u").join(at.select(F.col("center_id"), F.col("node").alias("v")), ["center_id", "v"])
     ends = inner.select(F.explode(F.array("u", "v")).alias("node")).distinct()
     dist = graph_distances(edges, ends.select("node", F.col("node").alias("center_id"))).withColumnRenamed("center_id", "from_node")
     far = own.join(dist, "node")
     joined = inner.join(far.select(F.col("center_id"), F.col("from_node").alias("u"), "node", "units", F.col("dist").alias("du")), ["center_id", "u"]).join(far.select("center_id", F.col("from_node").alias("v"), "node", F.col("dist").alias("dv")), ["center_id", "v", "node"])
+    # a person out of reach makes no place a centre
+    size = own.groupBy("center_id").agg(F.count(F.lit(1)).alias("n_own"))
+    joined = joined.join(size, "center_id")
 
     def place(pdf: pd.DataFrame) -> pd.DataFrame:
-        t, cost = edge_optimum(int(pdf["len"].iloc[0]), list(zip(pdf["units"], pdf["du"], pdf["dv"])))
-        return pd.DataFrame({"center_id": [pdf["center_id"].iloc[0]], "u": [pdf["u"].iloc[0]], "v": [pdf["v"].iloc[0]], "t": [t], "cost": [cost]})
+        first, people = pdf.iloc[0], list(zip(pdf["units"], pdf["du"], pdf["dv"]))
+        if len(people) < first["n_own"]:
+            return pd.DataFrame({"center_id": [], "u": [], "v": [], "len": [], "t": [], "cost": []})
+        length = int(first["len"])
+        t, cost = edge_optimum(length, people)
+        if whole:
+            cost, t = min((cost_at(length, people, z), z) for z in {int(t), min(int(t) + 1, length)})
+        return pd.DataFrame({"center_id": [first["center_id"]], "u": [first["u"]], "v": [first["v"]], "len": [length], "t": [float(t)], "cost": [float(cost)]})
 
-    each = joined.groupBy("center_id", "u", "v").applyInPandas(place, "center_id int, u long, v long, t double, cost double")
-    return each.groupBy("center_id").agg(F.min(F.struct("cost", "u", "v", "t")).alias("b")).select("center_id", F.col("b.u").alias("u"), F.col("b.v").alias("v"), F.col("b.t").alias("t"), F.col("b.cost").alias("cost"))
+    each = joined.groupBy("center_id", "u", "v", "len").applyInPandas(place, "center_id int, u long, v long, len long, t double, cost double")
+    return each.groupBy("center_id").agg(F.min(F.struct("cost", "u", "v", "len", "t")).alias("b")).select("center_id", "b.u", "b.v", "b.len", "b.t", "b.cost")
 
 
 @dataclass
 class GraphResult:
-    centers: list[int]
+    centers: list[int | tuple[int, int, int, int]]
     assignment: DataFrame
     costs: list[int]
     converged: bool
 
 
-def phase_one_graph(edges: DataFrame, people: DataFrame, k: int, seed: int = 1, max_iter: int = 30, hops: int | None = 2) -> GraphResult:
-    """Balanced centroidal groups of the nodes `people` (node, pop) by squared graph distance; centres are vertices.
+def phase_one_graph(edges: DataFrame, people: DataFrame, k: int, seed: int = 1, max_iter: int = 30, hops: int | None = 2, on_edges: bool = False) -> GraphResult:
+    """Balanced centroidal groups of the nodes `people` (node, pop) by squared graph distance; centres are vertices or, with
+    `on_edges`, also places inside edges: (u, v, len, t), at the whole distance t from u.
 
     A centre moves to the best vertex of its group at most `hops` edges away (None: anywhere in it), so that a step's distances
     grow with the centres' surroundings and not with the square of a group.  An old centre stays on ties, so the cost falls until it ends.  Costs of unreachable pairs are prohibitive."""
@@ -128,21 +147,30 @@ def phase_one_graph(edges: DataFrame, people: DataFrame, k: int, seed: int = 1,
     lower, upper = make_targets(int(pop.sum()), k)
     centers, costs, frame = nodes[:k], [], None
     for _ in range(max_iter):
-        starts = spark.createDataFrame(list(zip(centers, range(k))), "node long, center_id int")
+        # a place inside an edge is reached through either end
+        ends = [(node, c, off) for c, p in enumerate(centers) for node, off in (((p[0], p[3]), (p[1], p[2] - p[3])) if isinstance(p, tuple) else ((p, 0),))]
+        starts = spark.createDataFrame([(node, i) for i, (node, _, _) in enumerate(ends)], "node long, center_id int")
         # nodes without people stay in Spark; the others were counted above
         dist = graph_distances(edges, starts).join(own.select("node"), "node", "left_semi")
         cost = np.full((len(nodes), k), 1 << 44, np.int64)
         for r in dist.collect():
             if r.node in place:
-                cost[place[r.node], r.center_id] = r.dist**2
+                _, c, off = ends[r.center_id]
+                cost[place[r.node], c] = min(cost[place[r.node], c], (r.dist + off) ** 2)
         s = flow.solve(cost, pop, lower, upper)
         costs.append(s.cost)
         frame = spark.createDataFrame([(nodes[i], int(c), int(u)) for i, c, u in zip(s.loc.tolist(), s.cell.tolist(), s.units.tolist())], "node long, center_id int, units long")
         here = {r.center_id: int((s.units[s.cell == r.center_id].astype(object) * cost[s.loc[s.cell == r.center_id], r.center_id]).sum()) for r in frame.select("center_id").distinct().collect()}
         new = list(centers)
-        for r in best_vertex(frame, edges, None if hops is None else within_hops(starts, frame, edges, hops)).collect():
+        near = None
+        if hops is not None:
+            near = within_hops(spark.createDataFrame([(node, c) for node, c, _ in ends], "node long, center_id int").distinct(), frame, edges, hops)
+        for r in best_vertex(frame, edges, near).collect():
+            if int(r.cost) < here[r.center_id]:
+                new[r.center_id], here[r.center_id] = r.node, int(r.cost)
+        for r in best_on_edge(frame, edges, near, whole=True).collect() if on_edges else ():
             if int(r.cost) < here[r.center_id]:
-                new[r.center_id] = r.node
+                new[r.center_id] = (r.u, r.v, r.len, int(r.t))
         if new == centers:
             return GraphResult(centers, frame, costs, True)
         centers = new

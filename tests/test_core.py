@@ -302,6 +302,28 @@ def test_graph_metric(spark):
     assert r.converged and r.costs == sorted(r.costs, reverse=True) and sorted(x.n for x in metrics.sizes(r.assignment).collect()) == [5, 5]
 
 
+def test_graph_centres_inside_edges(spark):
+    # two far clumps whose people sit at the ends of long edges: the best places are inside these
+    ends = [(1, 2, 10), (2, 3, 100), (3, 4, 6), (4, 5, 3)]
+    path = spark.createDataFrame(ends, "u long, v long, len long")
+    pops = {1: 1, 2: 3, 3: 2, 4: 1, 5: 1}
+    people = spark.createDataFrame(list(pops.items()), "node long, pop long")
+    vertex = graph_metric.phase_one_graph(path, people, 2)
+    inside = graph_metric.phase_one_graph(path, people, 2, on_edges=True)
+    assert inside.converged and inside.costs == sorted(inside.costs, reverse=True) and inside.costs[-1] < vertex.costs[-1]
+    # enumeration over all whole places of a line: 1-2 | 3-4-5
+    at = {1: 0, 2: 10, 3: 110, 4: 116, 5: 119}
+    least = sum(min(sum(pops[n] * (at[n] - t) ** 2 for n in g) for t in range(120)) for g in ((1, 2), (3, 4, 5)))
+    assert inside.costs[-1] == least
+    assert sorted(c[:2] if isinstance(c, tuple) else c for c in inside.centers) == [(1, 2), (3, 4)]
+    # a cycle, where people reach a place both ways round
+    ring = [(i, (i + 1) % 6, 4) for i in range(6)]
+    own = spark.createDataFrame([(i, 0, 1) for i in range(6)], "node long, center_id int, units long")
+    best = graph_metric.best_on_edge(own, spark.createDataFrame(ring, "u long, v long, len long"), whole=True).first()
+    place = lambda i, t: sum(min(abs(4 * i + t - 4 * n), 24 - abs(4 * i + t - 4 * n)) ** 2 for n in range(6))
+    assert best.cost == min(place(i, t) for i in range(6) for t in range(5))
+
+
 def test_sql_functions(spark):
     register(spark)
     row = spark.sql("SELECT sq_dist(0, 0, 3, 4) AS d, power_value(0, 0, 3, 4, 5) AS p, nearest_center(1L, 1L, array(named_struct('id', 0, 'cx', 9L, 'cy', 9L, 'w', 0L), named_struct('id', 1, 'cx', 2L, 'cy', 2L, 'w', 0L))) AS c, polygon_area('POLYGON((0 0, 2 0, 2 2, 0 2, 0 0))') AS a").first()
