@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import keep_table, word_count
+from .common import keep_table, small, word_count
 
 WEIGHTS = (5, 2, 1)
 SHARE = 1.5
@@ -24,6 +24,8 @@ MOST = 2.0
 BLOCK_WORDS = 32
 SHARDS = 16
 BUCKET_ROWS = 1_000
+#: Rows of copies that are sent to every task; more are joined by a shuffle of the texts.
+NODES = 2_000_000
 
 
 def source_targets(sizes: DataFrame, weights=WEIGHTS, share: float = SHARE, most: float = MOST) -> DataFrame:
@@ -151,7 +153,8 @@ def mixed_documents(docs: DataFrame, seed: int = 17, **options) -> DataFrame:
     every = took.groupBy(F.col("doc_id").alias("__key")).agg(F.count(F.lit(1)).alias("__rows"), F.sum("size").alias("__size"), F.sum("taken").alias("__taken"), F.min("doc_id").alias("doc_id"))
     times = F.when(F.col("__size") > 0, F.floor(F.col("__taken") * F.col("__rows") / F.col("__size") + draw)).otherwise(F.col("__rows")).cast("int")
     copies = keep_table(every.select("__key", "__rows", times.alias("__copies")), "mix_copies")
-    lone = rows.join(copies.where("__rows = 1 and __copies > 0"), "__key")
+    # texts stay where they are while the numbers of copies fit in every task
+    lone = rows.join(small(copies.where("__rows = 1 and __copies > 0").select("__key", "__copies"), NODES), "__key")
     again = lone.withColumn("__copy", F.explode(F.sequence(F.lit(1), F.col("__copies")))).select(*[F.col(f"`{c}`") for c in docs.columns])
     several = copies.where("__rows > 1")
     if several.isEmpty():

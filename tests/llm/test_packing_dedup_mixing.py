@@ -182,3 +182,19 @@ def test_of_equal_rows_one_stays_whole(spark):
     docs = spark.createDataFrame(rows, "doc_id long, text string, source string")
     got = exact_dedup.drop_exact_duplicates(docs).collect()
     assert sorted((r.doc_id, r.text) for r in got) == [(1, "x y"), (2, "x  y z")] and all(tuple(r) in rows for r in got)
+
+
+def test_mixing_leaves_texts_where_they_are(spark):
+    """Numbers of copies go to the texts, not texts to the numbers, however large Spark takes the tables for."""
+    docs = spark.createDataFrame([(i, f"w{i} a b c", "s") for i in range(30)], "doc_id long, text string, source string")
+    name = "spark.sql.autoBroadcastJoinThreshold"
+    before = spark.conf.get(name)
+    spark.conf.set(name, "-1")
+    try:
+        got = mixing.mixed_documents(docs)
+        plan = got._jdf.queryExecution().executedPlan().toString()
+        assert "BroadcastHashJoin" in plan and "SortMergeJoin" not in plan
+        few = got.count()
+    finally:
+        spark.conf.set(name, before)
+    assert few == mixing.mixed_documents(docs).count()
